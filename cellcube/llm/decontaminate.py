@@ -25,6 +25,7 @@ from pyspark.sql import functions as F
 
 from .common import map_text
 
+#: Words of lower-cased bytes.
 WORD = re.compile(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 #: The test items travel to every task; beyond this many bytes the build stops with an error instead of a plan that would not fit.
@@ -81,7 +82,7 @@ def char_spans(text: str, ranges: list[tuple[int, int]]) -> list[tuple[int, int]
     if not ranges:
         return []
     raw = text.encode("utf-8", "surrogatepass")
-    words = [m.span() for m in WORD.finditer(raw)]
+    words = [m.span() for m in WORD.finditer(raw.lower())]
     chars = lambda upto: len(raw[:upto].decode("utf-8", "surrogatepass"))
     return [(chars(words[a][0]), chars(words[b - 1][1])) for a, b in ranges]
 

@@ -6,20 +6,30 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, subword
+from . import decontaminate, quality_rules, subword, warc
 from .common import table
 
 #: Where the public tokenizer files lie; a parameter of the encoding query.
 TOKENIZER = "/opt/tokenizers/piece_bpe_32k.model"
+#: Small enough that the longer pages really are split.
+SEGMENT_BYTES = 8192
 
 
 def op6_subword_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return subword.encode_texts(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op8_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"), segment=SEGMENT_BYTES)
+
+
+def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.judge(table(spark, sf_dir, "documents"))
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op6_subword_encoding, op10_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op6_subword_encoding, op8_warc_round_trip, op9_quality_rules, op10_decontamination)}
 ORACLE_SQL: dict[str, str] = {}
