@@ -33,6 +33,7 @@ def cut(df: DataFrame, what: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    spark._jvm.System.gc()  # lets Spark's cleaner drop the shuffle files of finished steps
     return spark.read.schema(df.schema).parquet(path)
 
 

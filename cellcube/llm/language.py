@@ -84,6 +84,10 @@ def fit(sample: list[tuple[str, str]], seed: int = 7) -> Model:
     x *= idf
     x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-9)
     y = np.array([languages.index(v) for _, v in sample])
+    means = _unit(np.stack([x[y == j].sum(0) for j in range(len(languages))]))
+    sound = (x @ means.T).argmax(1) == y  # texts nearer to another language's mean carry a wrong label
+    keep = sound | ~np.isin(y, y[sound])
+    x, y = x[keep], y[keep]
     rng, centres, owner, radius = np.random.default_rng(seed), [], [], []
     for j in range(len(languages)):
         own = x[y == j]

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, language, neighbours, quality_rules, subword, toxicity, warc
+from . import decontaminate, language, minhash, neighbours, quality_rules, subword, toxicity, warc
 from .common import table
 
 #: Where the public tokenizer files lie; a parameter of the encoding query.
@@ -15,6 +15,10 @@ TOKENIZER = "/opt/tokenizers/piece_bpe_32k.model"
 SEGMENT_BYTES = 8192
 
 
+def op1_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op2_neighbour_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return neighbours.score(docs, neighbours.learn(docs, table(spark, sf_dir, "labels")))
@@ -46,5 +50,5 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_neighbour_quality, op3_language_centroids, op4_compression_toxicity, op6_subword_encoding, op8_warc_round_trip, op9_quality_rules, op10_decontamination)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_minhash_near_dedup, op2_neighbour_quality, op3_language_centroids, op4_compression_toxicity, op6_subword_encoding, op8_warc_round_trip, op9_quality_rules, op10_decontamination)}
 ORACLE_SQL: dict[str, str] = {}
