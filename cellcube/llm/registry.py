@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, language, minhash, neighbours, quality_rules, subword, toxicity, warc
+from . import decontaminate, html_template, language, lines, minhash, neighbours, quality_rules, subword, toxicity, warc
 from .common import table
 
 #: Where the public tokenizer files lie; a parameter of the encoding query.
@@ -34,10 +34,18 @@ def op4_compression_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, toxicity.learn(docs, table(spark, sf_dir, "labels")))
 
 
+def op5_fuzzy_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.keep_first_lines(table(spark, sf_dir, "documents")).select("doc_id", "n_lines", "n_removed", "text")
+
+
 def op6_subword_encoding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return subword.encode_texts(table(spark, sf_dir, "documents"), TOKENIZER)
 
 
+def op7_template_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_template.extract(table(spark, sf_dir, "pages"))
+
+
 def op8_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(table(spark, sf_dir, "pages"), segment=SEGMENT_BYTES)
 
@@ -50,5 +58,6 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_minhash_near_dedup, op2_neighbour_quality, op3_language_centroids, op4_compression_toxicity, op6_subword_encoding, op8_warc_round_trip, op9_quality_rules, op10_decontamination)}
+_ALL = (op1_minhash_near_dedup, op2_neighbour_quality, op3_language_centroids, op4_compression_toxicity, op5_fuzzy_line_dedup, op6_subword_encoding, op7_template_extraction, op8_warc_round_trip, op9_quality_rules, op10_decontamination)
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in _ALL}
 ORACLE_SQL: dict[str, str] = {}
