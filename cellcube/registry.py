@@ -8,7 +8,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import oracles
+from . import experiments, oracles
 from .functions import measures
 from .operators import baselines, maintain, query, relational
 from .plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
@@ -18,6 +18,7 @@ from .sources import workloads
 from .sources.fixtures import CUBES, Cube, weather, zipf
 from .sources.shared import cut
 from .sources.store import BoundedStore
+from .streaming.maintain import StreamedClasses, collected, table_stream, windowed_counts
 
 Query = Callable[[SparkSession, str], DataFrame]
 _made: dict[tuple, object] = {}
@@ -399,6 +400,23 @@ def _tuplewise_calls(spark, sf):
     return measures.maintenance_cost(applied, calls).crossJoin(single.agg(F.count("*").alias("single_calls"))).select(F.expr("calls <= single_calls").alias("batch_sends_no_more"), F.expr("touched > 0").alias("touched_any"))  # one row each
 
 
+def _exp(name, data, spark, sf, **more):
+    return getattr(experiments, name)(spark, sf, data, **more)
+
+
+def _streamed(spark, sf):
+    """The store of the older events, kept current from a stream of the newer ones."""
+    p = _start(spark, sf)
+    live = StreamedClasses(spark, p.spec, p.classes)
+    live.follow(table_stream(spark, sf, "events").filter("event_id % 10 = 0")).awaitTermination()
+    return _all_words(spark, sf, live.latest)
+
+
+def _stream_windows(spark, sf):
+    got = collected(windowed_counts(table_stream(spark, sf, "events"), late="100 days"), "complete")
+    return got.select(F.unix_timestamp("w.start").alias("start"), "event_type", "n")
+
+
 for _n in ("ex", "retail", "sparse", "orders", "events", "docs", "star", "json", "conv"):
     _add(f"classes_{_n}", partial(_classes, _n), oracles.classes(CUBES[_n]()))
 for _n in ("ex", "retail", "events", "docs"):
@@ -456,6 +474,19 @@ for _n, _d in (("events", "suffix"), ("orders", "any")):
 _add("structure_size_events", lambda spark, sf: measures.structure_size(parts(spark, sf, "events").store(2)))
 _add("cost_histogram_events", lambda spark, sf: measures.cost_histogram(initial_cost((p := parts(spark, sf, "events")).classes, p.edges("any"), p.spec.depth)), f"{oracles.ctes(CUBES['events']())} SELECT n_tuples AS cost, COUNT(*) AS n FROM cls GROUP BY n_tuples")
 _add("build_cost_events", lambda spark, sf: measures.build_cost(parts(spark, sf, "events").store(2)), f"{oracles.selection_ctes(CUBES['events'](), 2, 'suffix')} SELECT (SELECT COUNT(*) FROM c) AS temporary, (SELECT COUNT(*) FROM sel WHERE kept) AS needed")
+# -- experiments and streams -------------------------------------------------------
+for _data in ("zipf", "weather"):
+    for _d in ("suffix", "any"):
+        _add(f"exp_cap_storage_{_d}_{_data}", partial(_exp, "cap_storage", _data, limit=2000, drillable=_d, caps=[1, 2, 3, 8]), oracles.sweep(experiments.cube_of(_data, 2000), [1, 2, 3, 8], _d))
+    _add(f"exp_point_cost_{_data}", partial(_exp, "point_cost", _data, limit=2000))
+    _add(f"exp_range_cost_{_data}", partial(_exp, "range_cost", _data, limit=2000))
+    _add(f"exp_maintenance_{_data}", partial(_exp, "maintenance", _data, limit=2000))
+_add("exp_rows_storage_zipf", lambda spark, sf: experiments.rows_storage(spark, sf, (1000, 2000, 3000)))
+_add("exp_dims_storage_weather", lambda spark, sf: experiments.dims_storage(spark, sf, 2000))
+_add("exp_measures_storage_weather", lambda spark, sf: experiments.measures_storage(spark, sf, 2000))
+_add("exp_ablation_zipf", lambda spark, sf: experiments.ablation(spark, sf, 500))
+_add("stream_maintain_events", _streamed, oracles.classes(CUBES["events"]()))
+_add("stream_tumbling_events", _stream_windows, "SELECT epoch_us(date_trunc('hour', ts)) // 1000000 AS start, event_type, COUNT(*) AS n FROM events GROUP BY ALL")
 for _name, (_run, _sql) in relational.QUERIES.items():
     _add(_name, _run, _sql)
 
