@@ -60,4 +60,25 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _ALL = (op1_minhash_near_dedup, op2_neighbour_quality, op3_language_centroids, op4_compression_toxicity, op5_fuzzy_line_dedup, op6_subword_encoding, op7_template_extraction, op8_warc_round_trip, op9_quality_rules, op10_decontamination)
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in _ALL}
-ORACLE_SQL: dict[str, str] = {}
+_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+_WORDS = f"regexp_extract_all(translate(COALESCE(text, ''), '{_UPPER}', '{_LOWER}'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
+ORACLE_SQL: dict[str, str] = {
+    "op8_warc_round_trip": """
+        WITH p AS (SELECT page_id, strlen(COALESCE(html, '')) AS n, sha1(COALESCE(html, '')) AS d FROM pages),
+             t AS (SELECT d, MAX(page_id) AS stored FROM p WHERE n >= 1000 GROUP BY d)
+        SELECT page_id, CAST(n AS BIGINT) AS payload_bytes, d AS payload_digest,
+               CASE WHEN n >= 1000 AND page_id <> stored THEN 'revisit' ELSE 'response' END AS record_type,
+               CASE WHEN n >= 1000 AND page_id <> stored THEN stored END AS refers_to, CAST(NULL AS VARCHAR) AS problem
+        FROM p LEFT JOIN t USING (d)""",
+    "op10_decontamination": f"""
+        WITH i AS (SELECT CAST(item_id AS VARCHAR) AS item, {_WORDS} AS w FROM benchmark),
+             iw AS (SELECT DISTINCT item, LEAST(10, len(w)) AS k, UNNEST(list_transform(range(1, GREATEST(len(w) - 10, 0) + 2), lambda a: array_to_string(w[a:a + LEAST(10, len(w)) - 1], ' '))) AS win FROM i WHERE len(w) > 0),
+             d AS (SELECT doc_id, {_WORDS} AS w FROM documents),
+             dw AS (SELECT doc_id, k, UNNEST(range(1, len(w) - k + 2)) AS a, UNNEST(list_transform(range(1, len(w) - k + 2), lambda a: array_to_string(w[a:a + k - 1], ' '))) AS win FROM d, (SELECT DISTINCT k FROM iw) WHERE len(w) >= k),
+             hit AS (SELECT dw.doc_id, dw.k, dw.a, iw.item FROM dw JOIN iw ON dw.k = iw.k AND dw.win = iw.win),
+             cover AS (SELECT doc_id, COUNT(DISTINCT place) AS n FROM (SELECT doc_id, UNNEST(range(a, a + k)) AS place FROM hit) GROUP BY doc_id),
+             owners AS (SELECT doc_id, COUNT(*) AS n, string_agg(item, ',' ORDER BY item) AS ids FROM (SELECT DISTINCT doc_id, item FROM hit) GROUP BY doc_id)
+        SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, COALESCE(cover.n, 0) AS n_hit, COALESCE(owners.n, 0) AS n_items,
+               sha256(COALESCE(ids, '')) AS items_sha256, COALESCE(cover.n, 0) > 0 AS contaminated
+        FROM d LEFT JOIN cover ON d.doc_id = cover.doc_id LEFT JOIN owners ON d.doc_id = owners.doc_id""",
+}
