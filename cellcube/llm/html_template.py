@@ -186,7 +186,8 @@ def deduce(pages: DataFrame, *, least: int = 3) -> DataFrame:
 
 def extract(pages: DataFrame, *, least: int = 3) -> DataFrame:
     """page_id, text, n_chars of every page."""
-    template = deduce(pages, least=least).filter("is_text").groupBy("host").agg(F.collect_set("role").alias("template"))
+    # cut: the join's sides are then plain exchanges, so that Spark can split the pages of a hot host among tasks
+    template = cut(deduce(pages, least=least).filter("is_text").groupBy("host").agg(F.collect_set("role").alias("template")), "template")
     both = _with_host(pages).join(template, "host", "left").select("page_id", "html", "template")
 
     def run(batches):
