@@ -1,9 +1,9 @@
 """Groups of linked items: candidate pairs from shared keys, and connected components.
 
 ``link_buckets`` never lists all pairs of a bucket.  Each bucket first tests
-its members against its smallest one (a star); components of the confirmed
-links follow; then only members of *different* components that still share a
-bucket are paired, so a bucket of thousands of copies costs one test each,
+its members against its smallest one (a star), then against its best
+connected one; components of the confirmed links follow; at last only members
+of *different* components that still share a bucket are paired, so a bucket of thousands of copies costs one test each,
 and yet every pair that shares a bucket is confirmed, refuted or already
 connected.
 
@@ -22,6 +22,10 @@ from pyspark.sql import functions as F
 from .common import cut, discard
 
 
+#: Rounds in which buckets are tested against their best connected member.
+HUB_ROUNDS = 2
+
+
 def _roots(edges: DataFrame) -> DataFrame:
     """u, p: each vertex of ``edges`` (u < v) with the root of its tree of smallest neighbours."""
     both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -63,28 +67,52 @@ def components(links: DataFrame) -> DataFrame:
     return label
 
 
-def link_buckets(members: DataFrame, prepare: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame], may: Callable[[str, str], str] | None = None, extra: tuple[str, ...] = ()) -> DataFrame:
+def link_buckets(members: DataFrame, traits: DataFrame, may: Callable[[str, str], str], prepare: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame]) -> DataFrame:
     """Confirmed links (a, b) among ids that share a bucket.
 
-    ``members``: bucket, id and the ``extra`` columns.  ``prepare`` gets the ids (column id) that share any bucket and
-    returns what ``confirm(pairs, prepared)`` needs to keep the pairs (a, b) that hold.  ``may("x", "y")`` is an SQL
-    condition over ``x_name`` and ``y_name`` of the extra columns that every true link satisfies.
+    ``members``: bucket, id.  ``traits``: id and columns small enough to travel with a pair; ``may("x", "y")`` is an
+    SQL condition over them, as x_name and y_name, that links satisfy.  ``prepare`` gets the ids (column id) of such
+    pairs and returns what ``confirm(pairs, prepared)`` needs to keep the pairs (a, b) that hold.
     """
+    named = [c for c in traits.columns if c != "id"]
     least = members.groupBy("bucket").agg(F.min("id").alias("a"), F.max("id").alias("top")).filter("a < top").select("bucket", "a")
     # buckets of two or more different ids, from here on all that matters
     shared = cut(members.join(least, "bucket"), "buckets")
-    known = cut(prepare(shared.select("id").distinct()), "prepared")
-    tested = cut(shared.filter("a < id").select("a", F.col("id").alias("b")).distinct(), "stars")
+    ids = cut(shared.select("id").distinct(), "ids")
+    traits = cut(traits.join(ids, "id", "left_semi"), "traits")
+    side = lambda x, i: traits.select(F.col("id").alias(i), *[F.col(c).alias(f"{x}_{c}") for c in named])
+    tested = cut(shared.filter("a < id").select("a", F.col("id").alias("b")).distinct().join(side("y", "b"), "b").join(side("x", "a"), "a").filter(may("x", "y")).select("a", "b"), "stars")
+    of_pairs = lambda p: p.select(F.col("a").alias("id")).union(p.select(F.col("b").alias("id"))).distinct()
+    asked = cut(of_pairs(tested), "asked")
+    known = cut(prepare(asked), "prepared")
     links = cut(confirm(tested, known), "links")
-    comp = components(links)
-    named = shared.join(comp, "id", "left").select("bucket", "id", *extra, F.coalesce("component", "id").alias("component"))
-    mixed = named.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("bucket")
-    rest = cut(named.join(mixed, "bucket"), "mixed")
-    side = lambda x, i: rest.select("bucket", F.col("id").alias(i), F.col("component").alias(f"{x}_component"), *[F.col(e).alias(f"{x}_{e}") for e in extra])
-    pairs = side("x", "a").join(side("y", "b"), "bucket").filter("a < b AND x_component <> y_component")
-    if may:
-        pairs = pairs.filter(may("x", "y"))
-    late = cut(pairs.select("a", "b").distinct().join(tested, ["a", "b"], "left_anti"), "late")
-    more = cut(confirm(late, known), "links")
-    discard(shared, known, tested, rest, late, comp)
-    return links.union(more)
+
+    def decide(pairs: DataFrame) -> None:
+        """Confirms pairs not tested before and adds them to what is known."""
+        nonlocal asked, known, links, tested
+        new = cut(pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
+        if not new.limit(1).count():
+            return
+        others = cut(of_pairs(new).join(asked, "id", "left_anti"), "asked")
+        if others.limit(1).count():
+            asked, known = asked.union(others), known.union(cut(prepare(others), "prepared"))
+        links, tested = cut(links.union(confirm(new, known)), "links"), tested.union(new)
+
+    def undecided() -> DataFrame:
+        """bucket, id, component of the buckets whose members are not all connected yet."""
+        grouped = shared.join(components(links), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
+        mixed = grouped.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("bucket")
+        return cut(grouped.join(mixed, "bucket"), "mixed")
+
+    for _ in range(HUB_ROUNDS):  # the best connected member of a bucket is the likeliest original of its copies
+        rest = undecided()
+        degree = links.select(F.col("a").alias("id")).union(links.select(F.col("b").alias("id"))).groupBy("id").agg(F.count("*").alias("n"))
+        hubs = rest.join(degree, "id", "left").groupBy("bucket").agg(F.max(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "id", "component")).alias("h")).select("bucket", F.col("h.id").alias("hub"), F.col("h.component").alias("own"))
+        spokes = rest.join(hubs, "bucket").filter("component <> own").select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b")).distinct()
+        decide(spokes.join(side("y", "b"), "b").join(side("x", "a"), "a").filter(may("x", "y")).select("a", "b"))
+    rest = cut(undecided().join(traits, "id"), "mixed")
+    of = lambda x, i: rest.select("bucket", F.col("id").alias(i), *[F.col(c).alias(f"{x}_{c}") for c in ["component", *named]])
+    pairs = of("x", "a").join(of("y", "b"), "bucket").filter(f"a < b AND x_component <> y_component AND {may('x', 'y')}")
+    decide(pairs.select("a", "b").distinct())
+    discard(shared, ids, traits, rest)
+    return links

@@ -5,7 +5,9 @@ A document's set holds its distinct 5-word shingles as 64-bit hashes.  Each of
 minimum and its maximum are kept: twice as many signature values as
 evaluations, each an unbiased estimate of the Jaccard similarity.  Bands of
 ``ROWS`` values become bucket keys; 32 bands of 4 miss a pair of similarity
-0.75 with a probability of 5e-6, and less for closer pairs.
+0.75 with a probability of 5e-6, and less for closer pairs.  Four bits of each
+of 128 signature values travel with a candidate pair: one in ``AGREE`` of which
+fewer agree, five standard deviations below what 0.75 gives, is not compared.
 
 Documents with equal sets are one class from the start.  Classes that share a
 bucket are confirmed on their full sets, star by star and then across
@@ -28,6 +30,8 @@ from .common import cut, map_text
 from .components import components, link_buckets
 
 PERMUTATIONS, ROWS, WIDTH = 64, 4, 5
+#: Equal 4-bit values, of 128, that a pair needs: the mean at similarity 0.75 is 98, its standard deviation 4.8.
+AGREE = 74
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 _BASE, _U = 0x9E3779B97F4A7C15 | 1, np.uint64
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -74,15 +78,18 @@ def shingles(text: str | None, width: int = WIDTH) -> np.ndarray:
     return np.unique(_mix((total[last] - total[first]) * down[first] + (last - first).astype(np.uint64)))
 
 
-def bands(own: np.ndarray) -> np.ndarray:
-    """Bucket keys of a set: bands of minima, then bands of maxima."""
+def bands(own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Bucket keys of a set (bands of minima and maxima), and 4 bits of each of 128 values in eight words."""
     lo, hi = np.full(PERMUTATIONS, np.iinfo(np.uint64).max, np.uint64), np.zeros(PERMUTATIONS, np.uint64)
     for at in range(0, len(own), 4096):
         v = _A[:, None] * own[None, at : at + 4096] + _B[:, None]
         np.minimum(lo, v.min(1), out=lo)
         np.maximum(hi, v.max(1), out=hi)
-    values = np.concatenate([lo, hi]).reshape(-1, ROWS)
-    return _mix((_mix(values) * _C).sum(1, dtype=np.uint64) + np.arange(len(values), dtype=np.uint64)).view(np.int64)
+    lo, hi = _mix(lo), _mix(hi)
+    values = np.concatenate([lo, hi])[: 2 * PERMUTATIONS // ROWS * ROWS].reshape(-1, ROWS)
+    keys = _mix((values * _C).sum(1, dtype=np.uint64) + np.arange(len(values), dtype=np.uint64)).view(np.int64)
+    bits = np.concatenate([lo[:64], hi[:64]]) >> _U(60)
+    return keys, (bits.reshape(8, 16) << (np.arange(16, dtype=np.uint64) * _U(4))).sum(1, dtype=np.uint64).view(np.int64)
 
 
 def signatures(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -90,16 +97,31 @@ def signatures(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
 
     def step(texts):
         sets = [shingles(t) for t in texts]
-        keys = [bands(s) if len(s) else np.empty(0, np.int64) for s in sets]
+        both = [bands(s) if len(s) else (np.empty(0, np.int64), np.zeros(8, np.int64)) for s in sets]
+        keys = [k for k, _ in both]
         offsets = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
         return {
             "n_shingles": pa.array([len(s) for s in sets], pa.int64()),
             "f1": pa.array(np.array([s.sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)),
             "f2": pa.array(np.array([_mix(s).sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)),
             "bands": pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(keys) if keys else np.empty(0, np.int64))),
+            "sketch": pa.ListArray.from_arrays(pa.array(np.arange(0, 8 * len(sets) + 1, 8, dtype=np.int32)), pa.array(np.concatenate([w for _, w in both]) if both else np.empty(0, np.int64))),
         }
 
-    return map_text(docs, [doc_id], text, step, "n_shingles bigint, f1 bigint, f2 bigint, bands array<bigint>")
+    return map_text(docs, [doc_id], text, step, "n_shingles bigint, f1 bigint, f2 bigint, bands array<bigint>, sketch array<bigint>")
+
+
+def _may(percent: int):
+    """Sizes that allow the similarity at all, and enough agreeing signature bits."""
+
+    def condition(x: str, y: str) -> str:
+        differ = []
+        for k in range(8):
+            d = f"({x}_s{k} ^ {y}_s{k})"
+            differ.append(f"bit_count(({d} | shiftrightunsigned({d}, 1) | shiftrightunsigned({d}, 2) | shiftrightunsigned({d}, 3)) & {0x1111111111111111}L)")
+        return f"100 * least({x}_n, {y}_n) >= {percent} * greatest({x}_n, {y}_n) AND {' + '.join(differ)} <= {128 - AGREE}"
+
+    return condition
 
 
 def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -128,8 +150,9 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75) -> DataFrame:
     key = ["n_shingles", "f1", "f2"]
     classes = cut(sig.filter("n_shingles > 0").groupBy(*key).agg(F.min("doc_id").alias("rep")), "classes")
     reps = sig.join(classes.withColumnRenamed("rep", "doc_id"), [*key, "doc_id"], "left_semi")
+    traits = sig.filter("n_shingles > 0").select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("n"), *[F.col("sketch")[k].alias(f"s{k}") for k in range(8)])
     members = reps.select(F.explode("bands").alias("bucket"), F.col("doc_id").alias("id"))
-    links = link_buckets(members, lambda ids: _sets(docs, ids), _confirmed(percent))
+    links = link_buckets(members, traits, _may(percent), lambda ids: _sets(docs, ids), _confirmed(percent))
     comp = components(links).withColumnRenamed("id", "rep")
     named = classes.join(comp, "rep", "left").select(*key, F.coalesce("component", "rep").alias("component_id"))
     out = sig.select("doc_id", *key).join(named, key, "left")
