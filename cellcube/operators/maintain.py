@@ -152,6 +152,7 @@ def delete_classes(classes: DataFrame, spec: CubeSpec, remaining: DataFrame, gon
     again = _finish(again.select("*", *[F.lit(None).cast("bigint").alias(f"c{i}") for i in range(spec.depth)]), spec)
     changed = again.withColumn("mask", F.col("tmask")).dropDuplicates(["class_id"])
     still = classes.select("class_id", "mask", *_c(spec, "t"), "n_tuples", *spec.states).join(cells.select(F.col("cell").alias("class_id")), "class_id", "left_anti")
+    changed = changed.join(still.select("class_id"), "class_id", "left_anti")  # a shrunken cover may have become that of another class
     return _levels(still.unionByName(changed.select(still.columns)), spec)
 
 
