@@ -57,15 +57,20 @@ def table_stream(spark: SparkSession, sf_dir: str, name: str, files_per_batch: i
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_batch).option("recursiveFileLookup", "true").parquet(f"{sf_dir}/{name}.parque[t]")
 
 
+def _timed(stream: DataFrame) -> DataFrame:
+    """Watermarks need instants: times without zone are read in the session's zone."""
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def windowed_counts(stream: DataFrame, size: str = "1 hour", slide: str | None = None, late: str = "2 hours") -> DataFrame:
     """Counts per window and event type; rows later than the watermark are left out."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
-    return stream.withWatermark("ts", late).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"))
+    return _timed(stream).withWatermark("ts", late).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n"))
 
 
 def sessions(stream: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """Events per user session."""
-    return stream.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"))
+    return _timed(stream).withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"))
 
 
 def collected(df: DataFrame, mode: str = "append") -> DataFrame:
