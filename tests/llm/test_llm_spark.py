@@ -1,5 +1,6 @@
 """The training-data operators on a session, against brute force on small fixtures."""
 
+import random
 import re
 from collections import Counter
 
@@ -62,3 +63,34 @@ def test_archives(spark):
     got = {r["page_id"]: (r["payload_bytes"], r["record_type"], r["refers_to"], r["problem"]) for r in warc.round_trip(pages, segment=4096).collect()}
     n = len(big.encode())
     assert got == {1: (n, "revisit", 2, None), 2: (n, "response", None, None), 3: (0, "response", None, None), 4: (30000, "response", None, None)}
+
+
+def _edit_distance(x, y):
+    row = list(range(len(y) + 1))
+    for i, a in enumerate(x, 1):
+        last, row[0] = row[0], i
+        for j, b in enumerate(y, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (a != b))
+    return row[-1]
+
+
+def test_fuzzy_lines_of_every_length_against_brute_force(spark):
+    r = random.Random(11)
+    words = ["".join(r.choice("abcdefghijklmnoprstuvwyz") for _ in range(r.randrange(2, 10))) for _ in range(400)]
+    found = []
+    for n in (2, 3, 5, 8, 12, 20, 40, 70):
+        for share in (0.01, 0.03, 0.05, 0.08, 0.1):
+            for _ in range(3):
+                x = " ".join(r.choice(words) for _ in range(n))
+                y = list(x)
+                for i in r.sample(range(len(x)), max(1, int(share * len(x)))):
+                    if x[i] != " ":
+                        y[i] = r.choice("abcdefghijklmnoprstuvwyz")
+                found.append((x, "".join(y)))
+    found.append(("Copyright 2019 the authors.", "Copyright 2021 the authors."))
+    # original i is document 2 i, its altered copy 2 i + 1
+    df = spark.createDataFrame([(2 * i + k, pair[k]) for i, pair in enumerate(found) for k in (0, 1)], "doc_id bigint, text string")
+    gone = {x["doc_id"] for x in lines.keep_first_lines(df).collect() if x["n_removed"]}
+    match = {2 * i + 1 for i, (x, y) in enumerate(found) if _edit_distance(x.lower(), y.lower()) <= int(0.1 * max(len(x), len(y)))}
+    assert len(match) > 80 and not gone - match
+    assert 2 * len(found) - 1 in gone and len(gone) >= 0.95 * len(match)
