@@ -2,17 +2,18 @@
 
 Roles.  A page is a sequence of tokens: tags, told apart by their path of open
 elements, and text nodes, told apart by path and text.  The occurrence vector
-of a role lists how often it occurs on each page of its host.
+of a role lists how often it occurs on each page of its host; pages of equal content
+(their text before deduction) count once, so that copies make no template.
 
 Classes.  Roles of a host with equal vectors form an equivalence class; the
 vectors are compared by an order-free digest, so a host of any size is one
 grouped aggregate and never meets in one task.  A class is valid when at
-least ``least`` pages support it, it holds a tag, and it nests: the parents of
-its roles lie in itself and in one other class at most.  Text roles of valid
-classes are the template's own words; everything between is a slot.
+least ``least`` pages support it and it holds a tag.  A class whose roles lie in
+several other classes is split by these, so that each part nests in one.  Text
+roles of valid classes are the template's own words; everything between is a slot.
 
 Extraction.  Slots are read in page order, within ``article`` or ``main``
-where a page has them (their text is never template), without the elements
+where a page has them, without template words and without the elements
 that carry menus, notices, adverts, forms, comments and the like by tag, role
 or class name.
 
@@ -138,11 +139,14 @@ def tokens(page: str | None) -> list[Token]:
 
 
 def main_text(page: str | None, template: frozenset[int] = frozenset()) -> str:
-    found = tokens(page)
+    return _slots(tokens(page), template)
+
+
+def _slots(found: list[Token], template: frozenset[int] = frozenset()) -> str:
     within = any(t.main and t.text is not None and t.text.strip() and not t.aside for t in found)
     blocks: dict[int, list[str]] = {}
     for t in found:
-        if t.text is not None and not t.aside and (t.main if within else t.role not in template):
+        if t.text is not None and not t.aside and (t.main or not within) and t.role not in template:
             blocks.setdefault(t.block, []).append(t.text)
     parts = (" ".join(html.unescape("".join(b)).split()) for b in blocks.values())
     return " ".join(p for p in parts if p)
@@ -153,35 +157,38 @@ def _with_host(pages: DataFrame) -> DataFrame:
 
 
 def roles(pages: DataFrame) -> DataFrame:
-    """host, page_id, role, parent, is_text, n: occurrences of each role on each page."""
-    schema = "host string, page_id bigint, role bigint, parent bigint, is_text boolean, n bigint"
+    """host, content, role, parent, is_text, n: occurrences of each role on each page; content is a hash of its text."""
+    schema = "host string, content bigint, role bigint, parent bigint, is_text boolean, n bigint"
     types = [pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.bool_(), pa.int64()]
 
     def run(batches):
         for whole in batches:
             for b in slices(whole, "html", SLICE_BYTES // 4):
                 rows = []
-                for page_id, host, page in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
+                for host, page in zip(*(b.column(i).to_pylist() for i in range(2)), strict=True):
                     seen: dict[int, list] = {}
-                    for t in tokens(page):
-                        if t.role and not t.main:
+                    found = tokens(page)
+                    content = _hash(_slots(found))
+                    for t in found:
+                        if t.role:
                             seen.setdefault(t.role, [t.parent, t.text is not None, 0])[2] += 1
-                    rows += [(host, page_id, r, p, x, n) for r, (p, x, n) in seen.items()]
+                    rows += [(host, content, r, p, x, n) for r, (p, x, n) in seen.items()]
                 cols = list(zip(*rows, strict=True)) or [()] * 6
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], ["host", "page_id", "role", "parent", "is_text", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types, strict=True)], ["host", "content", "role", "parent", "is_text", "n"])
 
-    return _with_host(pages).select("page_id", "host", "html").mapInArrow(run, schema)
+    return _with_host(pages).select("host", "html").mapInArrow(run, schema)
 
 
 def deduce(pages: DataFrame, *, least: int = 3) -> DataFrame:
     """host, role, is_text, class_id, parent_class, support: the roles of all valid classes, nested."""
-    vector = F.bit_xor(F.xxhash64("page_id", "n"))
-    by_role = roles(pages).groupBy("host", "role", "is_text").agg(F.min("parent").alias("parent"), F.count("*").alias("support"), vector.alias("v"), F.sum("n").alias("total"))
+    vector = F.bit_xor(F.xxhash64("content", "n"))
+    once = roles(pages).groupBy("host", "content", "role", "is_text").agg(F.min("parent").alias("parent"), F.max("n").alias("n"))
+    by_role = once.groupBy("host", "role", "is_text").agg(F.min("parent").alias("parent"), F.count("*").alias("support"), vector.alias("v"), F.sum("n").alias("total"))
     by_role = cut(by_role.filter(F.col("support") >= least).withColumn("class_id", F.xxhash64("host", "v", "support", "total")), "roles")
     above = by_role.select("host", F.col("role").alias("parent"), F.col("class_id").alias("parent_class"))
     nested = by_role.join(above, ["host", "parent"], "left").withColumn("outer", F.when(F.col("parent_class") != F.col("class_id"), F.col("parent_class")))
-    valid = nested.groupBy("class_id").agg(F.min("outer").alias("lo"), F.max("outer").alias("hi"), F.bool_or(~F.col("is_text")).alias("has_tag")).filter("has_tag AND lo <=> hi")
-    return by_role.join(valid.select("class_id", F.col("lo").alias("parent_class")), "class_id").select("host", "role", "is_text", "class_id", "parent_class", "support")
+    valid = nested.groupBy("class_id").agg(F.bool_or(~F.col("is_text")).alias("has_tag")).filter("has_tag")
+    return nested.join(valid, "class_id", "left_semi").select("host", "role", "is_text", "class_id", F.col("outer").alias("parent_class"), "support")
 
 
 def extract(pages: DataFrame, *, least: int = 3) -> DataFrame:

@@ -6,7 +6,7 @@ from collections import Counter
 
 import pytest
 
-from cellcube.llm import components, decontaminate, lines, minhash, quality_rules, warc
+from cellcube.llm import components, decontaminate, html_template, lines, minhash, quality_rules, warc
 
 TEXT = "one two three four five six seven eight nine ten eleven twelve thirteen fourteen fifteen sixteen seventeen eighteen nineteen twenty"
 
@@ -94,3 +94,16 @@ def test_fuzzy_lines_of_every_length_against_brute_force(spark):
     match = {2 * i + 1 for i, (x, y) in enumerate(found) if _edit_distance(x.lower(), y.lower()) <= int(0.1 * max(len(x), len(y)))}
     assert len(match) > 80 and not gone - match
     assert 2 * len(found) - 1 in gone and len(gone) >= 0.95 * len(match)
+
+
+def test_templates_are_deduced_inside_articles_and_not_from_copies(spark):
+    def page(body):
+        return f"<html><body><article><p>Sign in to read more</p>{body}<ul><li>x{len(body)}</li><li>Rate this text</li></ul></article></body></html>"
+
+    own = ["<p>" + "</p><p>".join(f"part {i} {j} of a text" for j in range(i + 1)) + "</p>" for i in range(4)]
+    rows = [(i, f"http://a.example/{i}", page(x)) for i, x in enumerate(own)]
+    rows += [(10 + i, f"http://copies.example/{i}", f"<body><nav>n{i}</nav><p>the same text</p></body>") for i in range(4)]
+    rows += [(20, None, "<p>alone</p>"), (21, "http://a.example/21", None)]
+    got = {r["page_id"]: r["text"] for r in html_template.extract(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert {i: got[i] for i in range(4)} == {i: " ".join([f"part {i} {j} of a text" for j in range(i + 1)] + [f"x{len(own[i])}"]) for i in range(4)}
+    assert {got[i] for i in range(10, 14)} == {"the same text"} and (got[20], got[21]) == ("alone", "")
