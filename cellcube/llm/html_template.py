@@ -153,7 +153,7 @@ def _slots(found: list[Token], template: frozenset[int] = frozenset()) -> str:
 
 
 def _with_host(pages: DataFrame) -> DataFrame:
-    return pages.select("page_id", F.lower(F.coalesce(F.regexp_extract("url", HOST, 1), F.lit(""))).alias("host"), F.coalesce("html", F.lit("")).alias("html"))
+    return pages.select("page_id", "url", F.lower(F.coalesce(F.regexp_extract("url", HOST, 1), F.lit(""))).alias("host"), F.coalesce("html", F.lit("")).alias("html"))
 
 
 def roles(pages: DataFrame) -> DataFrame:
@@ -192,15 +192,15 @@ def deduce(pages: DataFrame, *, least: int = 3) -> DataFrame:
 
 
 def extract(pages: DataFrame, *, least: int = 3) -> DataFrame:
-    """page_id, text, n_chars of every page."""
+    """page_id, url, text, n_chars of every page."""
     # cut: the join's sides are then plain exchanges, so that Spark can split the pages of a hot host among tasks
     template = cut(deduce(pages, least=least).filter("is_text").groupBy("host").agg(F.collect_set("role").alias("template")), "template")
-    both = _with_host(pages).join(template, "host", "left").select("page_id", "html", "template")
+    both = _with_host(pages).join(template, "host", "left").select("page_id", "url", "html", "template")
 
     def run(batches):
         for whole in batches:
             for b in slices(whole, "html", SLICE_BYTES // 4):
-                texts = [main_text(p, frozenset(t or ())) for p, t in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], ["page_id", "text", "n_chars"])
+                texts = [main_text(p, frozenset(t or ())) for p, t in zip(b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], ["page_id", "url", "text", "n_chars"])
 
-    return both.mapInArrow(run, "page_id bigint, text string, n_chars bigint")
+    return both.mapInArrow(run, "page_id bigint, url string, text string, n_chars bigint")

@@ -107,3 +107,10 @@ def test_templates_are_deduced_inside_articles_and_not_from_copies(spark):
     got = {r["page_id"]: r["text"] for r in html_template.extract(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
     assert {i: got[i] for i in range(4)} == {i: " ".join([f"part {i} {j} of a text" for j in range(i + 1)] + [f"x{len(own[i])}"]) for i in range(4)}
     assert {got[i] for i in range(10, 14)} == {"the same text"} and (got[20], got[21]) == ("alone", "")
+
+
+def test_extraction_keeps_the_url(spark):
+    pages = spark.createDataFrame([(1, "HTTP://A.example/x?y#z", "<p>é b</p>"), (2, None, "<p>c</p>")], "page_id bigint, url string, html string")
+    out = html_template.extract(pages)
+    assert out.columns == ["page_id", "url", "text", "n_chars"]
+    assert {tuple(r) for r in out.collect()} == {(1, "HTTP://A.example/x?y#z", "é b", 3), (2, None, "c", 1)}
