@@ -1,7 +1,7 @@
 """The experiments on the stand-ins of the two data sets, as small result tables.
 
-``zipf`` stands for the synthetic set, ``weather`` for the real one; slices are
-the first rows of lineitem in a fixed order.  Storage is counted in values
+``zipf`` stands for the synthetic set, ``weather`` for the real one; without a
+limit they are all of lineitem, slices are its first rows in a fixed order.  Storage is counted in values
 kept; the full class store is the case of cap 1.
 """
 
@@ -22,10 +22,10 @@ from .sources.fixtures import Cube, run_sql, weather, zipf
 from .sources.shared import cut
 from .sources.store import BoundedStore
 
-CAPS = (1, 2, 3, 5, 8, 10)
+CAPS = tuple(range(1, 11))
 
 
-def cube_of(data: str, limit: int = 20_000, offset: int = 0) -> Cube:
+def cube_of(data: str, limit: int | None = None, offset: int = 0) -> Cube:
     return zipf(limit, offset=offset) if data == "zipf" else weather(limit, offset=offset)
 
 
@@ -38,32 +38,35 @@ def sweep_of(base: DataFrame, spec: CubeSpec, caps=CAPS, drillable: str = "suffi
     return s.groupBy("cap").agg(F.count("*").alias("n_classes"), F.count_if("kept").alias("kept"), F.sum("cost").alias("total_cost"), F.max("cost").alias("max_cost"))
 
 
-def cap_storage(spark: SparkSession, sf: str, data: str, limit: int = 20_000, drillable: str = "suffix", caps=CAPS) -> DataFrame:
+def cap_storage(spark: SparkSession, sf: str, data: str, limit: int | None = None, drillable: str = "suffix", caps=CAPS) -> DataFrame:
     """Cap against values kept."""
     c = cube_of(data, limit)
     return sweep_of(c.base(spark, sf), c.spec, caps, drillable)
 
 
-def rows_storage(spark: SparkSession, sf: str, sizes=(2_000, 4_000, 8_000), drillable: str = "any") -> DataFrame:
-    """Base rows against values kept, synthetic."""
+def rows_storage(spark: SparkSession, sf: str, sizes=None, drillable: str = "any") -> DataFrame:
+    """Base rows against values kept, synthetic; an eighth, a quarter, half and all of the rows unless ``sizes`` are given."""
+    if sizes is None:
+        n = cube_of("zipf").base(spark, sf).count()
+        sizes = (n // 8, n // 4, n // 2, n)
     return reduce(DataFrame.unionByName, [cap_storage(spark, sf, "zipf", n, drillable, (1, 2, 3)).withColumn("n_rows", F.lit(n)) for n in sizes])
 
 
-def dims_storage(spark: SparkSession, sf: str, limit: int = 5_000, drillable: str = "any") -> DataFrame:
+def dims_storage(spark: SparkSession, sf: str, limit: int | None = None, drillable: str = "any") -> DataFrame:
     """Number of dimensions against values kept, real."""
     c = weather(limit)
     base = cut(c.base(spark, sf), "base")
     return reduce(DataFrame.unionByName, [sweep_of(base, c.spec.first(d), (1, 2, 3), drillable).withColumn("n_dims", F.lit(d)) for d in range(2, c.spec.depth + 1)])
 
 
-def measures_storage(spark: SparkSession, sf: str, limit: int = 5_000, drillable: str = "any") -> DataFrame:
+def measures_storage(spark: SparkSession, sf: str, limit: int | None = None, drillable: str = "any") -> DataFrame:
     """Number of measures against values kept, real: the structure is the same, each kept class holds more."""
     c = weather(limit)
     s = sweep_of(c.base(spark, sf), c.spec.measured(1), (1, 2, 3), drillable)
     return s.withColumn("n_measures", F.explode(F.sequence(F.lit(1), F.lit(len(c.spec.measures))))).withColumn("units", F.col("kept") * F.col("n_measures"))
 
 
-def built(spark: SparkSession, sf: str, data: str, cap: int, drillable: str = "suffix", limit: int = 20_000) -> BoundedStore:
+def built(spark: SparkSession, sf: str, data: str, cap: int, drillable: str = "suffix", limit: int | None = None) -> BoundedStore:
     c = cube_of(data, limit)
     spec = c.spec.measured(1)
     base = c.base(spark, sf)
@@ -80,12 +83,12 @@ def range_queries(store: BoundedStore, n: int = 1000) -> DataFrame:
     return query.range_query(store, cut(workloads.range_queries(store.tuples, store.spec, n), "queries"), "total")
 
 
-def point_cost(spark: SparkSession, sf: str, data: str, limit: int = 3_000, cap: int = 2, n: int = 1000) -> DataFrame:
+def point_cost(spark: SparkSession, sf: str, data: str, limit: int | None = None, cap: int = 2, n: int = 1000) -> DataFrame:
     """cost, n: values read by the point queries; never more than the cap."""
     return measures.query_cost(point_queries(built(spark, sf, data, cap, "any", limit), n))
 
 
-def range_cost(spark: SparkSession, sf: str, data: str, limit: int = 3_000, cap: int = 2, n: int = 1000) -> DataFrame:
+def range_cost(spark: SparkSession, sf: str, data: str, limit: int | None = None, cap: int = 2, n: int = 1000) -> DataFrame:
     """Queries with a match, cells they match, values read."""
     return range_queries(built(spark, sf, data, cap, "any", limit), n).agg(F.count("*").alias("matched"), F.sum("n_cells").alias("cells"), F.sum("cost").alias("reads"))
 
@@ -101,7 +104,7 @@ def maintenance(spark: SparkSession, sf: str, data: str, limit: int = 3_000, bat
     return out[0].unionByName(out[1])
 
 
-def ablation(spark: SparkSession, sf: str, limit: int = 2_000, caps=(1, 2, 3)) -> DataFrame:
+def ablation(spark: SparkSession, sf: str, limit: int | None = None, caps=(1, 2, 3)) -> DataFrame:
     """Skew (two exponents) and dimension order (given, reversed) against values kept."""
     out = []
     for s in (0.0, 1.2):

@@ -477,14 +477,14 @@ _add("build_cost_events", lambda spark, sf: measures.build_cost(parts(spark, sf,
 # -- experiments and streams -------------------------------------------------------
 for _data in ("zipf", "weather"):
     for _d in ("suffix", "any"):
-        _add(f"exp_cap_storage_{_d}_{_data}", partial(_exp, "cap_storage", _data, limit=2000, drillable=_d, caps=[1, 2, 3, 8]), oracles.sweep(experiments.cube_of(_data, 2000), [1, 2, 3, 8], _d))
-    _add(f"exp_point_cost_{_data}", partial(_exp, "point_cost", _data, limit=2000))
-    _add(f"exp_range_cost_{_data}", partial(_exp, "range_cost", _data, limit=2000))
+        _add(f"exp_cap_storage_{_d}_{_data}", partial(_exp, "cap_storage", _data, drillable=_d), oracles.sweep(experiments.cube_of(_data), list(experiments.CAPS), _d))
+    _add(f"exp_point_cost_{_data}", partial(_exp, "point_cost", _data))
+    _add(f"exp_range_cost_{_data}", partial(_exp, "range_cost", _data))
     _add(f"exp_maintenance_{_data}", partial(_exp, "maintenance", _data, limit=2000))
-_add("exp_rows_storage_zipf", lambda spark, sf: experiments.rows_storage(spark, sf, (1000, 2000, 3000)))
-_add("exp_dims_storage_weather", lambda spark, sf: experiments.dims_storage(spark, sf, 2000))
-_add("exp_measures_storage_weather", lambda spark, sf: experiments.measures_storage(spark, sf, 2000))
-_add("exp_ablation_zipf", lambda spark, sf: experiments.ablation(spark, sf, 500))
+_add("exp_rows_storage_zipf", experiments.rows_storage)
+_add("exp_dims_storage_weather", experiments.dims_storage)
+_add("exp_measures_storage_weather", experiments.measures_storage)
+_add("exp_ablation_zipf", experiments.ablation)
 _add("stream_maintain_events", _streamed, oracles.classes(CUBES["events"]()))
 _add("stream_tumbling_events", _stream_windows, "SELECT epoch_us(date_trunc('hour', ts)) // 1000000 AS start, event_type, COUNT(*) AS n FROM events GROUP BY ALL")
 for _name, (_run, _sql) in relational.QUERIES.items():

@@ -105,7 +105,7 @@ def retail() -> Cube:
 
 def sparse() -> Cube:
     dims = (Dim("l_returnflag", "l_returnflag"), Dim("l_linestatus", "l_linestatus"), Dim("discount", "CAST(ROUND(l_discount * 100) AS INT)"), Dim("tax", "CAST(ROUND(l_tax * 100) AS INT)"), Dim("l_linenumber", "l_linenumber"), Dim("quantity", "CAST(l_quantity AS INT)"))
-    return Cube(CubeSpec("sparse", dims, (Measure("cents", CENTS),)), _line("WHERE l_orderkey < 400"))
+    return Cube(CubeSpec("sparse", dims, (Measure("cents", CENTS),)), _line())
 
 
 def orders() -> Cube:

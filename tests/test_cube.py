@@ -5,11 +5,13 @@ import itertools
 import pytest
 from pyspark.sql import functions as F
 
+from cellcube import experiments
 from cellcube.functions import measures
 from cellcube.operators import baselines, maintain, query
 from cellcube.plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
 from cellcube.plans.select import node_graph, select_cells, select_sweep
 from cellcube.plans.spec import CubeSpec, Dim, Measure, dictionary, distinct_tuples, render
+from cellcube.registry import QUERIES
 from cellcube.sources.fixtures import CUBES
 from cellcube.sources.shared import cut
 from cellcube.sources.store import BoundedStore, ClassStore
@@ -181,3 +183,14 @@ def test_plans_have_no_cartesian_product(spark):
     tuples = cut(distinct_tuples(frame(spark), SPEC))
     plan = enumerate_cells(tuples, SPEC)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "HashAggregate" in plan and "SortAggregate" not in plan
+
+
+def test_experiments_and_the_sparse_cube_take_all_of_lineitem(spark):
+    sf = "/root/testdata/sf0.001"
+    n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    for cube in (experiments.cube_of("zipf"), experiments.cube_of("weather"), CUBES["sparse"]()):
+        assert cube.base(spark, sf).count() == n
+    cube = experiments.cube_of("weather")
+    want = cover_classes(distinct_tuples(cube.base(spark, sf), cube.spec), cube.spec).count()
+    got = QUERIES["exp_cap_storage_suffix_weather"](spark, sf).collect()
+    assert {r["n_classes"] for r in got} == {want} and {r["cap"] for r in got} == set(range(1, 11))
