@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions import measures
-from .operators import maintain, query
+from .operators import baselines, maintain, query
 from .plans.cells import classes_of, drill_edges, enumerate_cells
 from .plans.select import select_sweep
 from .plans.spec import CubeSpec, dictionary, distinct_tuples
@@ -93,21 +93,36 @@ def range_cost(spark: SparkSession, sf: str, data: str, limit: int | None = None
     return range_queries(built(spark, sf, data, cap, "any", limit), n).agg(F.count("*").alias("matched"), F.sum("n_cells").alias("cells"), F.sum("cost").alias("reads"))
 
 
-def maintenance(spark: SparkSession, sf: str, data: str, limit: int = 3_000, batch: int = 500, cap: int = 2) -> DataFrame:
-    """Kept classes touched and messages for one batch of repeated tuples: bounded store against class store."""
+def maintenance(spark: SparkSession, sf: str, data: str, limit: int | None = None, parts=(20, 10, 4, 2), cap: int = 2) -> DataFrame:
+    """Growing batches of held-out next rows inserted into a store of fixed size: class store and bounded store.
+
+    The store holds the first two thirds of the rows, a batch is 1/part of that many next ones; the largest takes all
+    that are left.  n_temporary: cells of the batch alone; n_added, touched: new classes, and new or changed ones
+    (bounded: the kept ones among them); kept: after the re-selection.
+    """
+    n = cube_of(data, limit).base(spark, sf).count()
+    start = n - n // 3
+    store = built(spark, sf, data, 1, "any", start)
+    spec, old = store.spec, store.classes.select("class_id", "cnt")
     out = []
-    for name, c in (("bounded", cap), ("class_store", 1)):
-        s = built(spark, sf, data, c, "any", limit)
-        changed = s.tuples.orderBy(F.xxhash64(*s.spec.keys), *s.spec.keys).limit(batch).select(*s.spec.keys, *maintain.additive(s.spec))
-        applied, calls = maintain.propagate(s, maintain._at_leaves(s, cut(changed)))
-        out.append(measures.maintenance_cost(applied, calls).withColumn("store", F.lit(name)))
-    return out[0].unionByName(out[1])
+    for part in parts:
+        size = min(n - start, max(1, start // part)) if part != min(parts) else n - start
+        new = cut(cube_of(data, size, start).base(spark, sf), "batch")
+        merged, temporary = baselines.class_store_merge(store, new)
+        merged = cut(merged, "merged")
+        cells = cut(enumerate_cells(cut(maintain.merge_tuples(spec, store.tuples, new)), spec), "cells")
+        chosen = select_sweep(merged.select("class_id", "level"), cut(drill_edges(merged, cells, spec, "any"), "edges"), [1, cap], spec.depth)
+        change = merged.select("class_id", F.col("cnt").alias("_now")).join(old, "class_id", "left").select("class_id", F.col("cnt").isNull().alias("added"), (~F.col("cnt").eqNullSafe(F.col("_now"))).alias("touched"))
+        by = chosen.join(change, "class_id").groupBy("cap").agg(F.count("*").alias("n_classes"), F.count_if("kept").alias("kept"), F.count_if(F.expr("added AND kept")).alias("n_added"), F.count_if(F.expr("touched AND kept")).alias("touched"))
+        made = by.crossJoin(temporary.agg(F.count("*").alias("n_temporary")))  # one row on the right
+        out.append(cut(made.select(F.when(F.col("cap") == 1, "class_store").otherwise("bounded").alias("store"), F.lit(start).alias("n_base"), F.lit(size).alias("n_new"), "n_temporary", "n_classes", "kept", "n_added", "touched"), "maintenance"))
+    return reduce(DataFrame.unionByName, out)
 
 
 def ablation(spark: SparkSession, sf: str, limit: int | None = None, caps=(1, 2, 3)) -> DataFrame:
-    """Skew (two exponents) and dimension order (given, reversed) against values kept."""
+    """Skew (three exponents) and dimension order (given, reversed) against values kept."""
     out = []
-    for s in (0.0, 1.2):
+    for s in (0.0, 0.8, 1.2):
         c = zipf(limit, s)
         base = cut(run_sql(spark, sf, c.sql), "base")
         for order in ("given", "reversed"):

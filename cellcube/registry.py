@@ -480,7 +480,7 @@ for _data in ("zipf", "weather"):
         _add(f"exp_cap_storage_{_d}_{_data}", partial(_exp, "cap_storage", _data, drillable=_d), oracles.sweep(experiments.cube_of(_data), list(experiments.CAPS), _d))
     _add(f"exp_point_cost_{_data}", partial(_exp, "point_cost", _data))
     _add(f"exp_range_cost_{_data}", partial(_exp, "range_cost", _data))
-    _add(f"exp_maintenance_{_data}", partial(_exp, "maintenance", _data, limit=2000))
+    _add(f"exp_maintenance_{_data}", partial(_exp, "maintenance", _data))
 _add("exp_rows_storage_zipf", experiments.rows_storage)
 _add("exp_dims_storage_weather", experiments.dims_storage)
 _add("exp_measures_storage_weather", experiments.measures_storage)

@@ -194,3 +194,16 @@ def test_experiments_and_the_sparse_cube_take_all_of_lineitem(spark):
     want = cover_classes(distinct_tuples(cube.base(spark, sf), cube.spec), cube.spec).count()
     got = QUERIES["exp_cap_storage_suffix_weather"](spark, sf).collect()
     assert {r["n_classes"] for r in got} == {want} and {r["cap"] for r in got} == set(range(1, 11))
+
+
+def test_maintenance_inserts_held_out_rows_in_growing_batches(spark):
+    sf = "/root/testdata/sf0.001"
+    got = experiments.maintenance(spark, sf, "zipf", limit=600, parts=(10, 2)).collect()
+    for name in ("class_store", "bounded"):
+        rows = sorted((r for r in got if r["store"] == name), key=lambda r: r["n_new"])
+        assert [(r["n_base"], r["n_new"]) for r in rows] == [(400, 40), (400, 200)]
+        assert 0 < rows[0]["n_added"] <= rows[0]["touched"] <= rows[0]["kept"] and rows[0]["touched"] < rows[1]["touched"]
+        for r in rows:
+            cube = experiments.cube_of("zipf", 400 + r["n_new"])
+            classes = cover_classes(distinct_tuples(cube.base(spark, sf), cube.spec), cube.spec).count()
+            assert r["n_classes"] == classes and (r["kept"] == classes) == (name == "class_store")
