@@ -2,7 +2,8 @@
 
 Two zstandard dictionaries are trained: one on windows of ordinary text, one
 on the distilled vocabulary of toxic text (words whose document frequency in
-toxic documents stands out, every kept document weighing the same).  Both
+toxic documents stands out, every kept document weighing the same), both from
+the half of the sample that the calibration does not see.  Both
 serve as raw prefixes: "ordinary" and "toxic before ordinary", so that a
 window costs the same under both unless it repeats toxic material.  Every
 window of a whole text is compressed under both; the saved bytes of its
@@ -129,7 +130,7 @@ def fit(sample: list[tuple[str, object]], share: float | None = None, seed: int
     # one part of the sample makes the dictionaries, the other calibrates: both see texts they were not built on
     half = lambda ts: (ts[::2], ts[1::2]) if len(ts) > 20 else (ts, ts)
     (t_make, t_set), (o_make, o_set) = half(kept), half(plain)
-    words = _standing_out(kept, plain)
+    words = _standing_out(t_make, o_make)
     cut = [w for t in o_make for w in windows(t)]
     r.shuffle(cut)
     marks = [f" {w} ".encode("utf-8", "surrogatepass") for w in words] * 40 or [w for t in t_make for w in windows(t)]

@@ -88,3 +88,13 @@ def test_classifiers_separate_small_samples():
     assert neighbours.fit([]).score(["x", None]).tolist() == [0.5, 0.5]
     lang = language.fit([("der hund und die katze " * 3, "de"), ("the dog and the cat " * 3, "en")] * 4)
     assert lang.predict(["the cat and dog", "die katze", "123", None])[0] == ["en", "de", "und", "und"]
+
+
+def test_the_toxic_dictionary_is_made_without_the_calibration_half():
+    r = random.Random(4)
+    words = ["".join(r.choice("aeinorst") for _ in range(7)) for _ in range(400)]
+    plain = [" ".join(r.choice(words) for _ in range(40)) for _ in range(80)]
+    # every second toxic text calibrates
+    bad = [" ".join(r.choice(words) for _ in range(40)) + (" hatefulword" if i % 2 else " vilestword") for i in range(80)]
+    m = toxicity.fit([(t, 1) for t in bad] + [(t, 0) for t in plain])
+    assert b"vilestword" in m.toxic and b"hatefulword" not in m.toxic
