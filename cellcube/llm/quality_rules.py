@@ -3,7 +3,7 @@
 DataFrame functions only.  Two histograms describe a text: character classes
 (white space, A-Z, digits, marks of ``SIGNS``, other ASCII punctuation, the
 rest) and the common words of its language (one bin each, one for all other
-words).  References are the summed histograms of all documents of a language
+words; without a listed language, the words of all lists).  References are the summed histograms of all documents of a language
 that pass the base rules and the length guard.  A document is kept when it
 passes the base rules and, if it is long enough for a histogram to mean
 something, both Jensen-Shannon distances to its reference are within limits.
@@ -29,8 +29,9 @@ COMMON_WORDS = {
     "es": ["de", "la", "que", "el", "en", "y", "los", "se", "del", "las"],
     "fr": ["de", "la", "le", "et", "les", "des", "en", "un", "une", "que"],
 }
-#: Reference over all documents.
-ANY = "*"
+#: The words of all lists, and a character for each, by which they are counted.
+EVERY = sorted({w for ws in COMMON_WORDS.values() for w in ws})
+CODES = "".join(chr(48 + i) for i in range(len(EVERY)))
 
 
 def _marks(text: Column) -> Column:
@@ -57,19 +58,21 @@ def base_counts(docs: DataFrame, *, keys: tuple[str, ...] = ("doc_id",), text: s
 
 def _histograms(df: DataFrame, lang: str) -> DataFrame:
     kept = lambda pattern: F.length(F.regexp_replace("_t", pattern, "")).cast("double")
-    every = sorted({w for ws in COMMON_WORDS.values() for w in ws})
-    df = df.withColumn("_m", F.filter("words", lambda w: w.isin(every)))
+    df = df.withColumn("_m", F.filter("words", lambda w: w.isin(EVERY)))
+    code = lambda w: F.substring(F.lit(CODES), F.array_position(F.array(*map(F.lit, EVERY)), w).cast("int"), F.lit(1))
+    df = df.withColumn("_codes", F.array_join(F.transform("_m", code), ""))
     df = df.withColumn("_upper", kept("[^A-Z]+")).withColumn("_digit", kept("[^0-9]+")).withColumn("_punct", kept(r"[^!\"'()+,\-./:;=?@\[\\\]^_`{}~]+"))
     total = F.length("_t").cast("double")
     space = total - F.col("word_chars")
     chars = F.array(space, F.col("_upper"), F.col("_digit"), F.col("n_symbols").cast("double"), F.col("_punct"), total - space - F.col("_upper") - F.col("_digit") - F.col("n_symbols") - F.col("_punct"))
-    listed = F.lit(None)
+    df = df.withColumn("_n", F.array(*[(F.length("_codes") - F.length(F.replace("_codes", F.lit(c), F.lit("")))).cast("double") for c in CODES]))
+    own = F.lit(None)
     for name, words in COMMON_WORDS.items():
-        listed = F.when(F.col(lang) == name, F.array(*map(F.lit, words))).otherwise(listed)
-    listed = F.coalesce(listed, F.array(*[F.lit("")] * 10))
-    df = df.withColumn("_list", listed).withColumn("_hits", F.expr("transform(_list, w -> CAST(size(filter(_m, x -> x = w)) AS DOUBLE))"))
-    words = F.concat("_hits", F.array(F.col("n_words") - F.expr("aggregate(_hits, 0D, (a, x) -> a + x)")))
-    return df.withColumn("chars", chars).withColumn("common", words).drop("_m", "_upper", "_digit", "_punct", "_list", "_hits", "_t", "words")
+        own = F.when(F.col(lang) == name, F.array(*[F.col("_n")[EVERY.index(w)] for w in words])).otherwise(own)
+    df = df.withColumn("_hits", own)
+    rest = lambda hits: F.concat(hits, F.array(F.col("n_words") - F.expr(f"aggregate({hits}, 0D, (a, x) -> a + x)")))
+    df = df.withColumn("chars", chars).withColumn("common", rest("_hits")).withColumn("any_common", rest("_n"))
+    return df.drop("_m", "_codes", "_n", "_upper", "_digit", "_punct", "_hits", "_t", "words")
 
 
 def _share(counts: str) -> Column:
@@ -88,13 +91,18 @@ def judge(docs: DataFrame, *, lang: str = "lang", text: str = "text", min_words:
     f = base_counts(docs, keys=("doc_id", lang), text=text)
     f = f.withColumn("base_failed", (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words")))
     f = cut(_histograms(f, lang), "rules")  # counts of each text, made once for references and verdicts
-    fit = f.filter(~F.col("base_failed") & (F.col("n_words") >= guard)).select(lang, _share("chars").alias("c"), _share("common").alias("w"))
-    sums = [F.sum(F.col("c")[i]).alias(f"c{i}") for i in range(6)] + [F.sum(F.col("w")[i]).alias(f"w{i}") for i in range(11)] + [F.count("*").alias("n")]
-    by_lang = fit.filter(F.col(lang).isNotNull()).groupBy(F.col(lang).alias("_lang")).agg(*sums)
-    pooled = by_lang.agg(*[F.sum(c).alias(c) for c in by_lang.columns[1:]]).select(F.lit(ANY).alias("_lang"), *by_lang.columns[1:])
-    refs = by_lang.unionByName(pooled).filter("n > 0").select("_lang", F.array(*[F.col(f"c{i}") / F.col("n") for i in range(6)]).alias("_rc"), F.array(*[F.col(f"w{i}") / F.col("n") for i in range(11)]).alias("_rw"))
-    out = f.withColumn("_lang", F.coalesce(lang, F.lit(ANY))).join(refs, "_lang", "left").withColumn("_pc", _share("chars")).withColumn("_pw", _share("common"))
+    kinds = {"c": ("chars", 6), "w": ("common", 11), "a": ("any_common", len(EVERY) + 1)}
+    fit = f.filter(~F.col("base_failed") & (F.col("n_words") >= guard)).select(lang, *[_share(h).alias(k) for k, (h, _) in kinds.items()])
+    sums = [F.sum(F.col(k)[i]).alias(f"{k}{i}") for k, (_, n) in kinds.items() for i in range(n)] + [F.count("*").alias("n")]
+    by_lang = fit.groupBy(F.col(lang).alias("_lang")).agg(*sums)
+    mean = lambda p: [F.array(*[F.col(f"{k}{i}") / F.col("n") for i in range(n)]).alias(f"{p}{k}") for k, (_, n) in kinds.items()]
+    pooled = by_lang.agg(*[F.sum(c).alias(c) for c in by_lang.columns[1:]]).select(*mean("_p"))  # one row
+    out = f.withColumn("_lang", F.col(lang)).join(by_lang.select("_lang", *mean("_r")), "_lang", "left").crossJoin(F.broadcast(pooled))
+    # the words of a listed language with its own reference, or of all lists
+    own = F.col("common").isNotNull() & F.col("_rc").isNotNull()
+    out = out.withColumn("_sc", _share("chars")).withColumn("_sw", F.when(own, _share("common")).otherwise(_share("any_common")))
+    out = out.withColumn("_rw", F.when(own, F.col("_rw")).otherwise(F.coalesce("_ra", "_pa"))).withColumn("_rc", F.coalesce("_rc", "_pc"))
     long_enough = F.col("n_words") >= guard
-    out = out.withColumn("chars_distance", F.when(long_enough, js_distance("_pc", "_rc"))).withColumn("common_distance", F.when(long_enough, js_distance("_pw", "_rw")))
+    out = out.withColumn("chars_distance", F.when(long_enough, js_distance("_sc", "_rc"))).withColumn("common_distance", F.when(long_enough, js_distance("_sw", "_rw")))
     fits = F.coalesce(F.col("chars_distance") <= most_chars, F.lit(True)) & F.coalesce(F.col("common_distance") <= most_common, F.lit(True))
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & fits).alias("kept"), "chars_distance", "common_distance")

@@ -114,3 +114,16 @@ def test_extraction_keeps_the_url(spark):
     out = html_template.extract(pages)
     assert out.columns == ["page_id", "url", "text", "n_chars"]
     assert {tuple(r) for r in out.collect()} == {(1, "HTTP://A.example/x?y#z", "é b", 3), (2, None, "c", 1)}
+
+
+def test_quality_rules_without_a_listed_language(spark):
+    r = random.Random(9)
+    other = [f"{a}{b}" for a in ("kar", "lom", "tis", "vun", "per", "sol", "mig") for b in ("en", "o", "as", "ul", "it", "er", "ad")]
+    text = lambda: " ".join(r.choice(["the", "of", "and", "to", "in", "is"]) if r.random() < 0.4 else r.choice(other) for _ in range(200))
+    odd = " ".join(r.choice("de la que el y los se del las et les un une".split()) if r.random() < 0.7 else r.choice(other) for _ in range(200))
+    rows = [(i, text(), "en") for i in range(30)] + [(100, text(), None), (101, odd, None)] + [(200 + i, text(), "xx") for i in range(30)] + [(300, odd, "xx")]
+    got = {x["doc_id"]: x for x in quality_rules.judge(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).collect()}
+    assert not any(x["base_failed"] for x in got.values())
+    assert got[100]["common_distance"] < 0.2 < 0.4 < got[101]["common_distance"]
+    assert got[200]["common_distance"] > 0 and got[300]["common_distance"] > 0.4
+    assert [got[i]["kept"] for i in (0, 100, 101, 200, 300)] == [True, True, False, True, False]
