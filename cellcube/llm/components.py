@@ -1,15 +1,12 @@
-"""Groups of linked items: candidate pairs from shared keys, and connected components.
-
-``link_buckets`` never lists all pairs of a bucket.  Each bucket first tests
-its members against its smallest one (a star), then against its best
-connected one; components of the confirmed links follow; at last only members
-of *different* components that still share a bucket are paired, so a bucket of thousands of copies costs one test each,
-and yet every pair that shares a bucket is confirmed, refuted or already
-connected.
-
-``components`` hooks every vertex to its smallest neighbour, jumps pointers
-to the roots, contracts the edges and repeats: logarithmic rounds, plain
-joins and grouped minima, every round written to the shared folder.
+"""Groups of linked items: links among items that share a bucket, and connected components.
+
+``link_buckets`` never lists all pairs of a bucket.  Each bucket first tests its members against its smallest one
+(a star); a bucket of thousands of copies costs one test a copy.  Buckets whose members are not all connected then
+are *mixed*: small ones pair their members, large ones are dealt anew by finer keys, on which pairs of different
+components meet.  Every pair is confirmed on the items themselves, whatever made it a candidate.
+
+``components`` hooks every vertex to its smallest neighbour, jumps pointers to the roots, contracts the edges and
+repeats: logarithmic rounds, plain joins and grouped minima, every round written to the shared folder.
 """
 
 from __future__ import annotations
@@ -19,11 +16,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, discard
-
-
-#: Rounds in which buckets are tested against their best connected member.
-HUB_ROUNDS = 2
+from .common import cut, discard, release
 
 
 def _roots(edges: DataFrame) -> DataFrame:
@@ -34,13 +27,12 @@ def _roots(edges: DataFrame) -> DataFrame:
         up = at.select(F.col("u").alias("p"), F.col("p").alias("q"))
         # two jumps a round; roots point to themselves
         once = at.join(up, "p").select("u", F.col("q").alias("p"))
-        jumped = cut(once.join(up, "p").select("u", "p", "q"), "parents")
-        settled = not jumped.filter("p <> q").limit(1).count()
-        old, at = at, jumped.select("u", F.col("q").alias("p"))
-        if settled and not at.join(at.select(F.col("u").alias("p"), F.col("p").alias("q")), "p").filter("p <> q").limit(1).count():
-            discard(old)
+        jumped = cut(once.join(up, "p").select("u", F.col("q").alias("p"), (F.col("p") == F.col("q")).alias("still")), "parents")
+        settled = not jumped.filter("NOT still").limit(1).count()
+        discard(at)
+        at = jumped.select("u", "p")
+        if settled:
             return at
-        discard(old)
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -52,67 +44,98 @@ def components(links: DataFrame) -> DataFrame:
         parent = _roots(edges)
         old = edges
         p, q = parent.toDF("u", "pu"), parent.toDF("v", "pv")
-        moved = old.join(p, "u").join(q, "v").filter("pu <> pv").select(F.least("pu", "pv").alias("u"), F.greatest("pu", "pv").alias("v"))
-        edges = cut(moved.distinct(), "edges")
+        moved = old.join(p, "u").join(q, "v").filter("pu <> pv")
+        edges = cut(moved.select(F.least("pu", "pv").alias("u"), F.greatest("pu", "pv").alias("v")).distinct(), "edges")
+        discard(old)
         if label is None:
             label = parent.toDF("id", "component")
-        else:
-            new = label.join(parent.toDF("component", "p"), "component", "left").select("id", F.coalesce("p", "component").alias("component"))
-            new = cut(new, "labels")
-            discard(label)
-            label = new
-        discard(old)
+            continue
+        new = label.join(parent.toDF("component", "p"), "component", "left")
+        new = cut(new.select("id", F.coalesce("p", "component").alias("component")), "labels")
+        discard(label, parent)
+        label = new
     if label is None:
         return edges.select(F.col("u").alias("id"), F.col("v").alias("component"))
+    discard(edges)
     return label
 
 
-def link_buckets(members: DataFrame, traits: DataFrame, may: Callable[[str, str], str], prepare: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame]) -> DataFrame:
-    """Confirmed links (a, b) among ids that share a bucket.
+class _Tests:
+    """Confirmed links so far, and the pairs that need no second test."""
+
+    def __init__(self, prepare: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame]):
+        self.prepare, self.confirm = prepare, confirm
+        self.links: DataFrame | None = None
+        self.tested: DataFrame | None = None
+
+    def decide(self, pairs: DataFrame) -> None:
+        new = pairs if self.tested is None else pairs.join(self.tested, ["a", "b"], "left_anti")
+        new = cut(new, "pairs")
+        ids = cut(new.select(F.col("a").alias("id")).union(new.select(F.col("b").alias("id"))).distinct(), "asked")
+        known = cut(self.prepare(ids), "prepared")
+        held = cut(self.confirm(new, known), "links")
+        discard(ids, known)
+        release(new.sparkSession)
+        self.links = held if self.links is None else self.links.union(held)
+        self.tested = new if self.tested is None else self.tested.union(new)
+
+
+def _shared(members: DataFrame) -> DataFrame:
+    """bucket, id, and the other columns of ``members``, a (its smallest id), of buckets with two different ids."""
+    spans = members.groupBy("bucket").agg(F.min("id").alias("a"), F.max("id").alias("top")).filter("a < top")
+    spans = cut(spans.select("bucket", "a"), "spans")
+    release(members.sparkSession)
+    shared = cut(members.join(spans, "bucket"), "buckets")
+    discard(spans)
+    release(members.sparkSession)
+    return shared
+
+
+def link_buckets(
+    members: DataFrame, traits: DataFrame, may: Callable[[str, str], str], prepare: Callable[[DataFrame], DataFrame],
+    confirm: Callable[[DataFrame, DataFrame], DataFrame], finer: Callable[[DataFrame], tuple[DataFrame, str]], *, small: int,
+) -> DataFrame:
+    """Confirmed links (a, b) that connect all ids which share a bucket and belong together.
 
     ``members``: bucket, id.  ``traits``: id and columns small enough to travel with a pair; ``may("x", "y")`` is an
     SQL condition over them, as x_name and y_name, that links satisfy.  ``prepare`` gets the ids (column id) of such
-    pairs and returns what ``confirm(pairs, prepared)`` needs to keep the pairs (a, b) that hold.
+    pairs and returns what ``confirm(pairs, prepared)`` needs to keep the pairs (a, b) that hold.  ``finer`` gets
+    the rows (bucket, id) of mixed buckets of more than ``small`` members and returns rows (key, id, further columns)
+    and a condition on two of them, as x_name and y_name, that all links among those rows satisfy under some key.
     """
     named = [c for c in traits.columns if c != "id"]
-    least = members.groupBy("bucket").agg(F.min("id").alias("a"), F.max("id").alias("top")).filter("a < top").select("bucket", "a")
-    # buckets of two or more different ids, from here on all that matters
-    shared = cut(members.join(least, "bucket"), "buckets")
-    ids = cut(shared.select("id").distinct(), "ids")
-    traits = cut(traits.join(ids, "id", "left_semi"), "traits")
+    tests = _Tests(prepare, confirm)
+    shared = _shared(members)
     side = lambda x, i: traits.select(F.col("id").alias(i), *[F.col(c).alias(f"{x}_{c}") for c in named])
-    tested = cut(shared.filter("a < id").select("a", F.col("id").alias("b")).distinct().join(side("y", "b"), "b").join(side("x", "a"), "a").filter(may("x", "y")).select("a", "b"), "stars")
-    of_pairs = lambda p: p.select(F.col("a").alias("id")).union(p.select(F.col("b").alias("id"))).distinct()
-    asked = cut(of_pairs(tested), "asked")
-    known = cut(prepare(asked), "prepared")
-    links = cut(confirm(tested, known), "links")
-
-    def decide(pairs: DataFrame) -> None:
-        """Confirms pairs not tested before and adds them to what is known."""
-        nonlocal asked, known, links, tested
-        new = cut(pairs.join(tested, ["a", "b"], "left_anti"), "pairs")
-        if not new.limit(1).count():
-            return
-        others = cut(of_pairs(new).join(asked, "id", "left_anti"), "asked")
-        if others.limit(1).count():
-            asked, known = asked.union(others), known.union(cut(prepare(others), "prepared"))
-        links, tested = cut(links.union(confirm(new, known)), "links"), tested.union(new)
-
-    def undecided() -> DataFrame:
-        """bucket, id, component of the buckets whose members are not all connected yet."""
-        grouped = shared.join(components(links), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
-        mixed = grouped.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).filter("lo < hi").select("bucket")
-        return cut(grouped.join(mixed, "bucket"), "mixed")
-
-    for _ in range(HUB_ROUNDS):  # the best connected member of a bucket is the likeliest original of its copies
-        rest = undecided()
-        degree = links.select(F.col("a").alias("id")).union(links.select(F.col("b").alias("id"))).groupBy("id").agg(F.count("*").alias("n"))
-        hubs = rest.join(degree, "id", "left").groupBy("bucket").agg(F.max(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "id", "component")).alias("h")).select("bucket", F.col("h.id").alias("hub"), F.col("h.component").alias("own"))
-        spokes = rest.join(hubs, "bucket").filter("component <> own").select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b")).distinct()
-        decide(spokes.join(side("y", "b"), "b").join(side("x", "a"), "a").filter(may("x", "y")).select("a", "b"))
-    rest = cut(undecided().join(traits, "id"), "mixed")
-    of = lambda x, i: rest.select("bucket", F.col("id").alias(i), *[F.col(c).alias(f"{x}_{c}") for c in ["component", *named]])
-    pairs = of("x", "a").join(of("y", "b"), "bucket").filter(f"a < b AND x_component <> y_component AND {may('x', 'y')}")
-    decide(pairs.select("a", "b").distinct())
-    discard(shared, ids, traits, rest)
-    return links
+    spokes = shared.filter("a < id").select("a", F.col("id").alias("b")).distinct()
+    tests.decide(spokes.join(side("y", "b"), "b").join(side("x", "a"), "a").filter(may("x", "y")).select("a", "b"))
+
+    def mixed() -> DataFrame:
+        """bucket, id, component, n (members) of the buckets whose members are not all connected."""
+        at = components(tests.links)
+        rows = shared.select("bucket", "id").join(at, "id", "left").withColumn("component", F.coalesce("component", "id"))
+        spans = rows.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("n"))
+        # a bucket of two is decided by its star
+        out = cut(rows.join(spans.filter("lo < hi AND n > 2").select("bucket", "n"), "bucket"), "mixed")
+        discard(at)
+        return out
+
+    def paired(rows: DataFrame, key: str, condition: str) -> DataFrame:
+        other = [c for c in rows.columns if c not in (key, "id")]
+        of = lambda x, i: rows.select(key, F.col("id").alias(i), *[F.col(c).alias(f"{x}_{c}") for c in other])
+        return of("x", "a").join(of("y", "b"), key).filter(f"a < b AND x_component <> y_component AND {condition}").select("a", "b").distinct()
+
+    rest = mixed()
+    few = rest.filter(F.col("n") <= small).drop("n").join(traits, "id")
+    if few.limit(1).count():
+        tests.decide(paired(few, "bucket", may("x", "y")))
+    if rest.filter(F.col("n") > small).limit(1).count():
+        discard(rest)
+        rest = mixed()
+        many = rest.filter(F.col("n") > small)
+        keyed, condition = finer(many.select("bucket", "id"))
+        keyed = cut(keyed.join(many.select("id", "component").distinct(), "id").join(traits, "id"), "finer")
+        tests.decide(paired(keyed, "key", f"{may('x', 'y')} AND {condition}"))
+        discard(keyed)
+    discard(shared, rest)
+    return tests.links

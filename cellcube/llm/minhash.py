@@ -5,18 +5,20 @@ A document's set holds its distinct 5-word shingles as 64-bit hashes.  Each of
 minimum and its maximum are kept: twice as many signature values as
 evaluations, each an unbiased estimate of the Jaccard similarity.  Bands of
 ``ROWS`` values become bucket keys; 32 bands of 4 miss a pair of similarity
-0.75 with a probability of 5e-6, and less for closer pairs.  Four bits of each
-of 128 signature values travel with a candidate pair: one in ``AGREE`` of which
-fewer agree, five standard deviations below what 0.75 gives, is not compared.
+0.75 with a probability of 5e-6, and less for closer pairs.
 
-Documents with equal sets are one class from the start.  Classes that share a
-bucket are confirmed on their full sets, star by star and then across
-components (see ``components``), so large groups of copies never unfold into
-pairs while every candidate pair is decided.
+Documents with equal sets are one class from the start.  In a bucket each class
+is first compared with the smallest one, on the full sets (see ``components``).
+Where that does not connect a bucket, its documents meet again on their rarest
+shingles: in an order of all shingles by frequency, two sets that share enough
+share one of the first few (how many follows from both sizes), so this loses no
+pair, and near copies that are not linked, each with shingles of its own, do
+not meet.  Large groups never unfold into pairs while every link is found.
 
 Defined cases: null or blank texts have an empty set, are linked with nothing
 and kept; texts of fewer than five words have their whole word sequence as
-one shingle; any length; repeated rows of an id are the same document.
+one shingle; any length; repeated rows of an id are the same document; rows
+without an id have no component and are kept; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -30,8 +32,8 @@ from .common import cut, map_text
 from .components import components, link_buckets
 
 PERMUTATIONS, ROWS, WIDTH = 64, 4, 5
-#: Equal 4-bit values, of 128, that a pair needs: the mean at similarity 0.75 is 98, its standard deviation 4.8.
-AGREE = 74
+#: Ratio of the bounds of a class of set sizes, within which the number of first shingles is the same.
+RATIO = 1.06
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 _BASE, _U = 0x9E3779B97F4A7C15 | 1, np.uint64
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -78,18 +80,20 @@ def shingles(text: str | None, width: int = WIDTH) -> np.ndarray:
     return np.unique(_mix((total[last] - total[first]) * down[first] + (last - first).astype(np.uint64)))
 
 
-def bands(own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Bucket keys of a set (bands of minima and maxima), and 4 bits of each of 128 values in eight words."""
+def bands(own: np.ndarray) -> np.ndarray:
+    """Bucket keys of a set: bands of minima, then of maxima."""
     lo, hi = np.full(PERMUTATIONS, np.iinfo(np.uint64).max, np.uint64), np.zeros(PERMUTATIONS, np.uint64)
     for at in range(0, len(own), 4096):
         v = _A[:, None] * own[None, at : at + 4096] + _B[:, None]
         np.minimum(lo, v.min(1), out=lo)
         np.maximum(hi, v.max(1), out=hi)
-    lo, hi = _mix(lo), _mix(hi)
-    values = np.concatenate([lo, hi])[: 2 * PERMUTATIONS // ROWS * ROWS].reshape(-1, ROWS)
-    keys = _mix((values * _C).sum(1, dtype=np.uint64) + np.arange(len(values), dtype=np.uint64)).view(np.int64)
-    bits = np.concatenate([lo[:64], hi[:64]]) >> _U(60)
-    return keys, (bits.reshape(8, 16) << (np.arange(16, dtype=np.uint64) * _U(4))).sum(1, dtype=np.uint64).view(np.int64)
+    values = _mix(np.concatenate([lo, hi])).reshape(-1, ROWS)
+    return _mix((values * _C).sum(1, dtype=np.uint64) + np.arange(len(values), dtype=np.uint64)).view(np.int64)
+
+
+def _lists(found: list[np.ndarray]) -> pa.ListArray:
+    offsets = np.concatenate([[0], np.cumsum([len(x) for x in found])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(found) if found else np.empty(0, np.int64)))
 
 
 def signatures(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -97,48 +101,50 @@ def signatures(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
 
     def step(texts):
         sets = [shingles(t) for t in texts]
-        both = [bands(s) if len(s) else (np.empty(0, np.int64), np.zeros(8, np.int64)) for s in sets]
-        keys = [k for k, _ in both]
-        offsets = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
         return {
             "n_shingles": pa.array([len(s) for s in sets], pa.int64()),
             "f1": pa.array(np.array([s.sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)),
             "f2": pa.array(np.array([_mix(s).sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)),
-            "bands": pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(keys) if keys else np.empty(0, np.int64))),
-            "sketch": pa.ListArray.from_arrays(pa.array(np.arange(0, 8 * len(sets) + 1, 8, dtype=np.int32)), pa.array(np.concatenate([w for _, w in both]) if both else np.empty(0, np.int64))),
+            "bands": _lists([bands(s) if len(s) else np.empty(0, np.int64) for s in sets]),
         }
 
-    return map_text(docs, [doc_id], text, step, "n_shingles bigint, f1 bigint, f2 bigint, bands array<bigint>, sketch array<bigint>")
+    return map_text(docs, [doc_id], text, step, "n_shingles bigint, f1 bigint, f2 bigint, bands array<bigint>")
 
 
-def _may(percent: int):
-    """Sizes that allow the similarity at all, and enough agreeing signature bits."""
-
-    def condition(x: str, y: str) -> str:
-        differ = []
-        for k in range(8):
-            d = f"({x}_s{k} ^ {y}_s{k})"
-            differ.append(f"bit_count(({d} | shiftrightunsigned({d}, 1) | shiftrightunsigned({d}, 2) | shiftrightunsigned({d}, 3)) & {0x1111111111111111}L)")
-        return f"100 * least({x}_n, {y}_n) >= {percent} * greatest({x}_n, {y}_n) AND {' + '.join(differ)} <= {128 - AGREE}"
+def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """id, own: the shingles of the documents in ``ids`` (column id), one row each."""
+    picked = docs.select(F.col("doc_id").alias("id"), "text").join(ids, "id", "left_semi")
+    return map_text(picked, ["id"], "text", lambda texts: {"own": _lists([shingles(t).view(np.int64) for t in texts])}, "own array<bigint>").dropDuplicates(["id"])
 
-    return condition
 
+def _common(percent: int, x: str, y: str) -> str:
+    """Shingles that sets of sizes x and y must share at least."""
+    return f"CAST(ceil({percent} * ({x} + {y}) / {100 + percent}) AS BIGINT)"
 
-def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    def step(texts):
-        sets = [shingles(t).view(np.int64) for t in texts]
-        offsets = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
-        return {"own": pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(sets) if sets else np.empty(0, np.int64)))}
 
-    picked = docs.select(F.col("doc_id").alias("id"), "text").join(ids, "id", "left_semi")
-    return map_text(picked, ["id"], "text", step, "own array<bigint>")
+def _rarest(docs: DataFrame, rows: DataFrame, percent: int) -> tuple[DataFrame, str]:
+    """key, id, place: the first shingles of the documents in ``rows`` by ascending frequency, for each size of partner."""
+    sets = cut(_sets(docs, rows.select("id").distinct()), "sets")
+    each = sets.select("id", F.size("own").cast("bigint").alias("size"), F.explode("own").alias("shingle"))
+    # a shingle of one document alone takes its place in the order and is never looked up
+    often = each.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
+    placed = each.join(often, "shingle", "left").groupBy("id", "size").agg(F.sort_array(F.collect_list(F.struct(F.coalesce("df", F.lit(1)).alias("df"), "shingle"))).alias("own"))
+    of = lambda n: f"CAST(floor(ln({n}) / {np.log(RATIO)} + 1e-9) AS INT)"
+    least = percent / 100
+    # sizes that a partner may have, by class; in the class of the partner the smallest size decides
+    partner = placed.withColumn("own_class", F.expr(of("size"))).withColumn("class", F.explode(F.expr(f"sequence({of(f'greatest(1, size * {least})')}, {of(f'size / {least}')})")))
+    other = f"greatest(pow({RATIO}, class) - 1e-6, size * {least} - 1e-6)"
+    partner = partner.withColumn("first", F.expr(f"size - ceil({percent} * (size + {other}) / {100 + percent} - 1e-6) + 1")).filter("first > 0")
+    found = partner.select("id", "own_class", "class", F.posexplode(F.expr("slice(own, 1, CAST(first AS INT))")).alias("place", "s")).filter("s.df > 1")
+    key = F.xxhash64("s.shingle", F.least("own_class", "class"), F.greatest("own_class", "class"))
+    condition = f"x_place <= x_n - {_common(percent, 'x_n', 'y_n')} AND y_place <= y_n - {_common(percent, 'x_n', 'y_n')}"
+    return found.select(key.alias("key"), "id", "place"), condition
 
 
 def _confirmed(percent: int):
     def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
         both = pairs.join(sets.toDF("b", "of_b"), "b").join(sets.toDF("a", "of_a"), "a")
-        both = both.withColumn("common", F.size(F.array_intersect("of_a", "of_b")))
-        held = 100 * F.col("common") >= percent * (F.size("of_a") + F.size("of_b") - F.col("common"))
+        held = f"{100 + percent} * CAST(size(array_intersect(of_a, of_b)) AS BIGINT) >= {percent} * (CAST(size(of_a) AS BIGINT) + size(of_b))"
         return both.filter(held).select("a", "b")
 
     return confirm
@@ -149,17 +155,22 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75) -> DataFrame:
     sig = cut(signatures(docs), "signatures")
     key = ["n_shingles", "f1", "f2"]
     classes = cut(sig.filter("n_shingles > 0").groupBy(*key).agg(F.min("doc_id").alias("rep")), "classes")
-    reps = sig.join(classes.withColumnRenamed("rep", "doc_id"), [*key, "doc_id"], "left_semi")
-    traits = sig.filter("n_shingles > 0").select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("n"), *[F.col("sketch")[k].alias(f"s{k}") for k in range(8)])
-    members = reps.select(F.explode("bands").alias("bucket"), F.col("doc_id").alias("id"))
-    links = link_buckets(members, traits, _may(percent), lambda ids: _sets(docs, ids), _confirmed(percent))
+    reps = sig.join(classes.withColumnRenamed("rep", "doc_id"), [*key, "doc_id"], "left_semi").dropDuplicates(["doc_id"])
+    reps = cut(reps.select(F.col("doc_id").alias("id"), "n_shingles", "bands"), "representatives")
+    members = reps.select(F.explode("bands").alias("bucket"), "id")
+    traits = reps.select("id", F.col("n_shingles").alias("n"))
+    links = link_buckets(
+        members, traits, lambda x, y: f"100 * least({x}_n, {y}_n) >= {percent} * greatest({x}_n, {y}_n)",
+        lambda ids: _sets(docs, ids), _confirmed(percent), lambda rows: _rarest(docs, rows, percent), small=0,
+    )
     comp = components(links).withColumnRenamed("id", "rep")
     named = classes.join(comp, "rep", "left").select(*key, F.coalesce("component", "rep").alias("component_id"))
     out = sig.select("doc_id", *key).join(named, key, "left")
-    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
+    return out.select("doc_id", "n_shingles", own.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def keep_one(docs: DataFrame, *, percent: int = 75) -> DataFrame:
-    """The rows of ``docs`` (all columns) whose document stands for its group; null ids stay."""
+    """The rows of ``docs`` (all columns) whose document stands for its group; rows without an id stay."""
     gone = near_duplicates(docs, percent=percent).filter(~F.col("kept")).select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
