@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions import measures
-from .operators import baselines, maintain, query
+from .operators import evolve, query
 from .plans.cells import classes_of, drill_edges, enumerate_cells
 from .plans.select import select_sweep
 from .plans.spec import CubeSpec, dictionary, distinct_tuples
@@ -97,25 +97,27 @@ def maintenance(spark: SparkSession, sf: str, data: str, limit: int | None = Non
     """Growing batches of held-out next rows inserted into a store of fixed size: class store and bounded store.
 
     The store holds the first two thirds of the rows, a batch is 1/part of that many next ones; the largest takes all
-    that are left.  n_temporary: cells of the batch alone; n_added, touched: new classes, and new or changed ones
-    (bounded: the kept ones among them); kept: after the re-selection.
+    that are left.  n_temporary: cells of the batch alone; n_added, touched: kept classes that are new, and that are
+    new or changed.  Both stores take the batch by ``evolve.insert``, the class store as the bounded one of cap 1.
     """
     n = cube_of(data, limit).base(spark, sf).count()
     start = n - n // 3
-    store = built(spark, sf, data, 1, "any", start)
-    spec, old = store.spec, store.classes.select("class_id", "cnt")
+    stores = {1: built(spark, sf, data, 1, "any", start)}
+    spec = stores[1].spec
+    stores[cap] = BoundedStore.from_tuples(stores[1].tuples, stores[1].words, spec, cap, "any")
     out = []
     for part in parts:
         size = min(n - start, max(1, start // part)) if part != min(parts) else n - start
-        new = cut(cube_of(data, size, start).base(spark, sf), "batch")
-        merged, temporary = baselines.class_store_merge(store, new)
-        merged = cut(merged, "merged")
-        cells = cut(enumerate_cells(cut(maintain.merge_tuples(spec, store.tuples, new)), spec), "cells")
-        chosen = select_sweep(merged.select("class_id", "level"), cut(drill_edges(merged, cells, spec, "any"), "edges"), [1, cap], spec.depth)
-        change = merged.select("class_id", F.col("cnt").alias("_now")).join(old, "class_id", "left").select("class_id", F.col("cnt").isNull().alias("added"), (~F.col("cnt").eqNullSafe(F.col("_now"))).alias("touched"))
-        by = chosen.join(change, "class_id").groupBy("cap").agg(F.count("*").alias("n_classes"), F.count_if("kept").alias("kept"), F.count_if(F.expr("added AND kept")).alias("n_added"), F.count_if(F.expr("touched AND kept")).alias("touched"))
-        made = by.crossJoin(temporary.agg(F.count("*").alias("n_temporary")))  # one row on the right
-        out.append(cut(made.select(F.when(F.col("cap") == 1, "class_store").otherwise("bounded").alias("store"), F.lit(start).alias("n_base"), F.lit(size).alias("n_new"), "n_temporary", "n_classes", "kept", "n_added", "touched"), "maintenance"))
+        rows = cube_of(data, size, start)
+        new = cut(rows.base(spark, sf), "batch")
+        temporary = enumerate_cells(distinct_tuples(new, spec), spec).agg(F.count("*").alias("n_temporary"))
+        for c, store in stores.items():
+            grown = evolve.insert(store, new, dictionary(new, spec))
+            now = grown.classes.select("class_id", "kept", F.col("n_tuples").alias("_n"), F.col("cnt").alias("_now"))
+            change = now.join(store.classes.select("class_id", "n_tuples", "cnt"), "class_id", "left")
+            by = change.agg(F.count("*").alias("n_classes"), F.count_if("kept").alias("kept"), F.count_if(F.expr("n_tuples IS NULL AND kept")).alias("n_added"), F.count_if(F.expr("kept AND (n_tuples IS NULL OR n_tuples <> _n OR NOT cnt <=> _now)")).alias("touched"))
+            made = by.crossJoin(temporary)  # one row each
+            out.append(cut(made.select(F.lit("class_store" if c == 1 else "bounded").alias("store"), F.lit(start).alias("n_base"), F.lit(size).alias("n_new"), "n_temporary", "n_classes", "kept", "n_added", "touched"), "maintenance"))
     return reduce(DataFrame.unionByName, out)
 
 

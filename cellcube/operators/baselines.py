@@ -70,8 +70,8 @@ def class_store_merge(store: BoundedStore, new: DataFrame) -> tuple[DataFrame, D
     """
     from .maintain import insert_classes
 
-    temporary = enumerate_cells(cut(distinct_tuples(new, store.spec), "delta"), store.spec)
-    return insert_classes(store.classes, store.spec, new), temporary
+    temporary = cut(enumerate_cells(cut(distinct_tuples(new, store.spec), "delta"), store.spec), "temporary")
+    return insert_classes(store.classes, store.spec, new, temporary), temporary
 
 
 def class_store_update_tuplewise(store: BoundedStore, deltas: DataFrame) -> DataFrame:
@@ -91,13 +91,22 @@ def single_tuple_condense(cells: DataFrame, spec: CubeSpec) -> tuple[DataFrame,
 
 
 def suffix_shared_graph(cells: DataFrame, spec: CubeSpec) -> tuple[DataFrame, DataFrame]:
-    """Nodes and edges of a prefix tree over cells in which equal suffix sub-cubes are one node.
+    """Nodes and edges of a tree over dimension-ordered prefixes in which prefixes that lead to the same sub-cube are one node.
 
-    A cell whose last bound dimension can be taken back without changing the cover shares the coarser prefix's node.
+    A node stands for the last bound dimension and the cover set of a cell: two prefixes that end at one dimension
+    and cover the same tuples have equal suffixes below them.  Prefixes of one cover that end at different
+    dimensions stay apart, unlike classes.
     """
-    named = cut(cells.select(*_c(spec, "c"), "mask", "n_tuples", "class_id", F.bit_count("tmask").cast("int").alias("level")), "shared")
-    nodes = named.select("class_id", "level").groupBy("class_id").agg(F.max("level").alias("level"), F.lit(0).cast("bigint").alias("n_tuples"))
-    return nodes, _cell_edges(named, spec).distinct().filter("child_id <> parent_id")
+    last = reduce(lambda a, i: F.when(F.col(f"c{i}").isNotNull(), F.lit(i)).otherwise(a), range(spec.depth), F.lit(-1))
+    node = F.xxhash64(F.lit("shared"), last, F.col("class_id"))
+    named = cells.select(*_c(spec, "c"), "mask", "n_tuples", node.alias("class_id"), F.bit_count("mask").cast("int").alias("level"))
+    named = cut(named, "shared")
+    nodes = named.groupBy("class_id").agg(F.max("level").alias("level"), F.max("n_tuples").alias("n_tuples"))
+    # the longest prefix of a node speaks for it, so every step leads to a finer level
+    edges = _cell_edges(named, spec).distinct().filter("child_id <> parent_id")
+    at = nodes.select("class_id", "level")
+    edges = edges.join(at.toDF("parent_id", "pl"), "parent_id").join(at.toDF("child_id", "cl"), "child_id").filter("cl > pl")
+    return nodes, edges.select("parent_id", "dim", "child_id")
 
 
 def _cell_edges(named: DataFrame, spec: CubeSpec) -> DataFrame:

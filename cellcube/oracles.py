@@ -100,13 +100,21 @@ def sweep(cube: Cube, caps: list[int], drillable: str) -> str:
 
 def sources_ctes(cube: Cube, cap: int, drillable: str) -> str:
     n = cube.spec.depth
-    out = [selection_ctes(cube, cap, drillable), f"so{n} AS (SELECT k, k AS src FROM sel WHERE level = {n})"]
+    out = [selection_ctes(cube, cap, drillable), f"so{n} AS MATERIALIZED (SELECT k, k AS src FROM sel WHERE level = {n})"]
     for lv in range(n - 1, -1, -1):
         finer = " UNION ALL ".join(f"SELECT * FROM so{j}" for j in range(lv + 1, n + 1))
         out.append(f"so{lv} AS MATERIALIZED (SELECT k, k AS src FROM sel WHERE level = {lv} AND kept UNION ALL SELECT s.k, f.src FROM sel s JOIN edge e ON e.pk = s.k AND e.dim = s.plan_dim JOIN ({finer}) f ON f.k = e.ck WHERE s.level = {lv} AND NOT s.kept)")
-    out.append("src AS (" + " UNION ALL ".join(f"SELECT * FROM so{j}" for j in range(n + 1)) + ")")
+    out.append("src AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT * FROM so{j}" for j in range(n + 1)) + ")")
     return ", ".join(out)
 
 
 def sources(cube: Cube, cap: int, drillable: str) -> str:
     return f"{sources_ctes(cube, cap, drillable)} SELECT k AS class_key, src AS source_key FROM src"
+
+
+def feeds(cube: Cube, cap: int) -> str:
+    """Feeds under the suffix reading: planned steps of kept classes that drill, cheapest open dimension of leaves."""
+    open_steps = edge_cte(cube, "any").replace("edge AS", "open AS", 1)
+    leaf = "SELECT pk, CAST(arg_min(dim, c * 100 + dim) AS INTEGER) AS dim FROM (SELECT o.pk, o.dim, SUM(x.cost) AS c FROM open o JOIN sel p ON o.pk = p.k AND p.leaf JOIN sel x ON o.ck = x.k GROUP BY o.pk, o.dim) GROUP BY pk"
+    steps = f"SELECT e.pk, e.ck FROM edge e JOIN sel p ON e.pk = p.k AND p.kept AND NOT p.leaf AND e.dim = p.plan_dim UNION ALL SELECT o.pk, o.ck FROM open o JOIN ({leaf}) l ON o.pk = l.pk AND o.dim = l.dim"
+    return f"{sources_ctes(cube, cap, 'suffix')}, {open_steps} SELECT src.src AS src, st.pk AS dst FROM ({steps}) st JOIN src ON src.k = st.ck"

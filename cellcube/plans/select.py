@@ -19,18 +19,25 @@ from .cells import _c
 from .spec import CubeSpec, key_of, mask_of, merge
 
 
-def select_sweep(nodes: DataFrame, edges: DataFrame, caps: list[int | None], depth: int, node: str = "class_id") -> DataFrame:
-    """``nodes`` (id, level) with cap, cost, kept, plan_dim, leaf for every cap of ``caps``; None never keeps a class that can drill."""
+def select_sweep(nodes: DataFrame, edges: DataFrame, caps: list[int | None], depth: int, node: str = "class_id", known: DataFrame | None = None) -> DataFrame:
+    """``nodes`` (id, level) with cap, cost, kept, plan_dim, leaf for every cap of ``caps``; None never keeps a class that can drill.
+
+    ``known`` (id, cost): nodes decided before, for a selection of some nodes only.  Edges that carry the level of
+    their parent are read at that level alone.
+    """
     spark = nodes.sparkSession
+    leveled = "parent_level" in edges.columns
     wanted = F.broadcast(spark.createDataFrame([(c if c is not None else -1,) for c in caps], "cap int"))
     narrow = nodes.select(F.col(node).alias("id"), "level")
-    edges = edges.select("parent_id", "dim", "child_id")
+    edges = edges.select("parent_id", "dim", "child_id", *(["parent_level"] if leveled else []))
     decided: list[DataFrame] = []
+    before = [] if known is None else [known.join(wanted, F.lit(True)).select(F.col(node).alias("id"), "cap", "cost")]
     for level in range(depth, -1, -1):
         here = narrow.filter(F.col("level") == level).join(wanted, F.lit(True))
-        if decided:
-            finer = reduce(DataFrame.unionByName, decided).select(F.col("id").alias("child_id"), "cap", "cost")
-            mine = edges.join(narrow.filter(F.col("level") == level).select(F.col("id").alias("parent_id")), "parent_id", "left_semi")
+        if decided or before:
+            finer = reduce(DataFrame.unionByName, [d.select("id", "cap", "cost") for d in [*before, *decided]]).withColumnRenamed("id", "child_id")
+            parents = narrow.filter(F.col("level") == level).select(F.col("id").alias("parent_id"))
+            mine = edges.filter(F.col("parent_level") == level) if leveled else edges.join(parents, "parent_id", "left_semi")
             sums = mine.join(finer, "child_id").groupBy(F.col("parent_id").alias("id"), "cap", "dim").agg(F.sum("cost").alias("c"))
             best = sums.groupBy("id", "cap").agg(F.min(F.struct("c", "dim")).alias("b"))
             here = here.join(best, ["id", "cap"], "left").select("id", "level", "cap", F.col("b.c").alias("c"), F.col("b.dim").alias("plan_dim"))
@@ -43,9 +50,9 @@ def select_sweep(nodes: DataFrame, edges: DataFrame, caps: list[int | None], dep
     return nodes.join(out.drop("level").withColumnRenamed("id", node), node)
 
 
-def select_cells(nodes: DataFrame, edges: DataFrame, cap: int | None, depth: int, node: str = "class_id") -> DataFrame:
+def select_cells(nodes: DataFrame, edges: DataFrame, cap: int | None, depth: int, node: str = "class_id", known: DataFrame | None = None) -> DataFrame:
     """The selection for one cap.  Works on any graph of cells: ``nodes`` (id, level), ``edges`` (parent_id, dim, child_id)."""
-    return select_sweep(nodes, edges, [cap], depth, node).drop("cap")
+    return select_sweep(nodes, edges, [cap], depth, node, known).drop("cap")
 
 
 def initial_cost(classes: DataFrame, edges: DataFrame, depth: int, how: str = "tree") -> DataFrame:

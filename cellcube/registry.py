@@ -10,10 +10,10 @@ from pyspark.sql import functions as F
 
 from . import experiments, oracles
 from .functions import measures
-from .operators import baselines, maintain, query, relational
+from .operators import baselines, evolve, maintain, query, relational
 from .plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
 from .plans.select import fill_values, initial_cost, node_graph, select_cells, select_sweep
-from .plans.spec import CubeSpec, dictionary, distinct_tuples, key_of, render
+from .plans.spec import CubeSpec, code, dictionary, distinct_tuples, key_of, render
 from .sources import workloads
 from .sources.fixtures import CUBES, Cube, weather, zipf
 from .sources.shared import cut
@@ -235,22 +235,26 @@ def _events(where: str) -> Cube:
     return events(where)
 
 
+#: For each cube the rows that come later, and the others.
+LATER = {"events": ("WHERE event_id % 10 = 0", "WHERE event_id % 10 <> 0"), "orders": ("WHERE o_orderkey % 20 = 0", "WHERE o_orderkey % 20 <> 0"), "docs": ("WHERE doc_id % 10 = 0", "WHERE doc_id % 10 <> 0")}
+
+
+def _newer(name: str) -> Cube:
+    return CUBES[name](LATER[name][0])
+
+
+def _older(name: str) -> Cube:
+    return CUBES[name](LATER[name][1])
+
+
 def _start(spark, sf) -> Parts:
     return Parts(spark, sf, _events(OLD), "events_start")
 
 
 def _known_rows(spark, sf, p: Parts) -> DataFrame:
     """New rows whose dimension tuple exists already: pure measure changes."""
-    from .plans.spec import encode
-
-    rows = _events(NEW).base(spark, sf)
-    hit = encode(rows.limit(0), p.spec)  # schema check before the join
-    key = key_of(F.lit(p.spec.full), hit.columns[: p.spec.depth])
-    del hit, key
-    spec = p.spec
+    rows, spec = _events(NEW).base(spark, sf), p.spec
     coded = rows.select("*", *[F.expr(d.expr).alias(f"_{i}") for i, d in enumerate(spec.dims)])
-    from .plans.spec import code
-
     keyed = coded.select(*rows.columns, *[code(F.col(f"_{i}"), coded.schema[f"_{i}"].dataType).alias(f"k{i}") for i in range(spec.depth)])
     return keyed.join(p.tuples.select(*spec.keys), spec.keys, "left_semi").select(*rows.columns)
 
@@ -263,7 +267,7 @@ def _updated(how, spark, sf):
         classes, _ = maintain.update_tuplewise(s, rows)
     else:
         classes = maintain.batch_update(s, maintain.signed_deltas(p.spec, rows), how)
-    return p.named(classes.filter("kept")).select(*_dims(p.spec), "cnt", "sum_cents")
+    return p.named(classes.filter("kept")).select(*_dims(p.spec), *p.spec.states)
 
 
 def _updated_sql(cap: int = 2) -> str:
@@ -271,7 +275,7 @@ def _updated_sql(cap: int = 2) -> str:
     keys = ["d0", "d1", "d2", "d3"]
     rows = f"{oracles.base(old)} UNION ALL SELECT n.* FROM ({oracles.base(new)}) n SEMI JOIN ({oracles.base(old)}) o ON {' AND '.join(f'n.{k} = o.{k}' for k in keys)}"
     on = " AND ".join(f"(t{i} IS NULL OR t{i} = x.d{i})" for i in range(4))
-    return f"{oracles.selection_ctes(old, cap, 'suffix')}, x AS ({oracles.tuples(old, rows)}) SELECT {oracles._named(old, 't')}, CAST(SUM(x.cnt) AS BIGINT) AS cnt, CAST(SUM(x.sum_cents) AS BIGINT) AS sum_cents FROM cls JOIN sel s ON cls.k = s.k JOIN x ON {on} WHERE s.kept GROUP BY cls.k, t0, t1, t2, t3"
+    return f"{oracles.selection_ctes(old, cap, 'suffix')}, x AS ({oracles.tuples(old, rows)}) SELECT {oracles._named(old, 't')}, CAST(SUM(x.cnt) AS BIGINT) AS cnt, CAST(SUM(x.sum_cents) AS BIGINT) AS sum_cents, MIN(x.min_cents) AS min_cents, MAX(x.max_cents) AS max_cents FROM cls JOIN sel s ON cls.k = s.k JOIN x ON {on} WHERE s.kept GROUP BY cls.k, t0, t1, t2, t3"
 
 
 def _inserted(spark, sf):
@@ -280,9 +284,34 @@ def _inserted(spark, sf):
 
 
 def _deleted(spark, sf):
-    p = parts(spark, sf, "events")
-    left = cut(distinct_tuples(_events(OLD).base(spark, sf), p.spec), "left")
-    return _all_words(spark, sf, maintain.delete_classes(p.classes, p.spec, left, _events(NEW).base(spark, sf)))
+    """The class store after deletions: the bounded store's way at a cap of 1."""
+    return _all_words(spark, sf, evolve.delete(parts(spark, sf, "events").store(1), _events(NEW).base(spark, sf), _events(OLD).base(spark, sf)).classes)
+
+
+def _words_of(spark, sf, cube: Cube) -> DataFrame:
+    return dictionary(cube.base(spark, sf), cube.spec)
+
+
+def _bounded(p: Parts, store: BoundedStore) -> DataFrame:
+    """Every class of a store with its selection; derived ones have no value."""
+    return p.named(store.classes).select(*_dims(p.spec), "n_tuples", "cost", "kept", F.coalesce("plan_dim", F.lit(-1)).alias("plan_dim"), *p.spec.states)
+
+
+def _bounded_insert(name, drillable, cap, spark, sf):
+    """A store of the older rows takes the newer ones, with new tuples, classes and values."""
+    start, rows = Parts(spark, sf, _older(name), f"{name}_start"), _newer(name).base(spark, sf)
+    return _bounded(parts(spark, sf, name), evolve.insert(start.store(cap, drillable), rows, _words_of(spark, sf, _newer(name))))
+
+
+def _bounded_delete(name, drillable, cap, spark, sf):
+    """A store of all rows loses the newer ones."""
+    p = parts(spark, sf, name)
+    return _bounded(p, evolve.delete(p.store(cap, drillable), _newer(name).base(spark, sf), _older(name).base(spark, sf)))
+
+
+def _bounded_sql(cube: Cube, cap: int, drillable: str) -> str:
+    states = ", ".join(f"CASE WHEN s.kept THEN cls.{x} END AS {x}" for x in cube.spec.states)
+    return f"{oracles.selection_ctes(cube, cap, drillable)} SELECT {oracles._named(cube, 't')}, cls.n_tuples AS n_tuples, s.cost AS cost, s.kept AS kept, COALESCE(s.plan_dim, -1) AS plan_dim, {states} FROM cls JOIN sel s ON cls.k = s.k"
 
 
 def _all_words(spark, sf, classes):
@@ -291,18 +320,18 @@ def _all_words(spark, sf, classes):
 
 
 def _measure_update(spark, sf):
-    """Rows with event_id % 7 = 0 gain 100 cents: a signed difference on unchanged tuples."""
+    """Rows with event_id % 7 = 0 gain 100 cents: the changed tuples enter their leaves again and go up along feeds."""
     p = parts(spark, sf, "events")
-    rows = _events("WHERE event_id % 7 = 0").base(spark, sf)
-    more = rows.withColumn("value", F.col("value") + 1)
-    classes = maintain.batch_update(p.store(2), maintain.signed_deltas(p.spec, more, rows))
-    return p.named(classes.filter("kept")).select(*_dims(p.spec), "cnt", "sum_cents")
+    rows = p.base.withColumn("value", F.col("value") + F.when(F.col("event_id") % 7 == 0, 1).otherwise(0))
+    keys = distinct_tuples(_events("WHERE event_id % 7 = 0").base(spark, sf), p.spec).select(*p.spec.keys)
+    touched = distinct_tuples(rows, p.spec).join(keys, p.spec.keys, "left_semi")
+    return p.named(evolve.refresh(p.store(2), touched).filter("kept")).select(*_dims(p.spec), *p.spec.states)
 
 
 def _measure_update_sql() -> str:
     cube = CUBES["events"]()
     rows = oracles.base(cube).replace("CAST(ROUND(value * 100) AS BIGINT)", "CAST(ROUND((value + CASE WHEN event_id % 7 = 0 THEN 1 ELSE 0 END) * 100) AS BIGINT)")
-    return f"{oracles.selection_ctes(cube, 2, 'suffix')}, n AS ({oracles.ctes(cube, rows)} SELECT * FROM cls) SELECT {oracles._named(cube, 'n.t')}, n.cnt AS cnt, n.sum_cents AS sum_cents FROM n JOIN sel s ON n.k = s.k WHERE s.kept"
+    return f"{oracles.selection_ctes(cube, 2, 'suffix')}, n AS ({oracles.ctes(cube, rows)} SELECT * FROM cls) SELECT {oracles._named(cube, 'n.t')}, n.cnt AS cnt, n.sum_cents AS sum_cents, n.min_cents AS min_cents, n.max_cents AS max_cents FROM n JOIN sel s ON n.k = s.k WHERE s.kept"
 
 
 def _pending(spark, sf):
@@ -315,6 +344,15 @@ def _pending(spark, sf):
     return waits.join(made, "id", "full").select(F.coalesce(F.col("calls") == F.col("made"), F.lit(False)).alias("agrees")).groupBy("agrees").agg(F.count("*").alias("n"))
 
 
+def _pending_sql() -> str:
+    """Kept classes over several tuples that cover a changed one: each waits for as many messages as come."""
+    old, new = _events(OLD), _events(NEW)
+    keys = [f"d{i}" for i in range(4)]
+    on = " AND ".join(f"(t{i} IS NULL OR t{i} = g.d{i})" for i in range(4))
+    hit = f"SELECT DISTINCT {', '.join(f'n.{k}' for k in keys)} FROM ({oracles.base(new)}) n SEMI JOIN ({oracles.base(old)}) o ON {' AND '.join(f'n.{k} = o.{k}' for k in keys)}"
+    return f"{oracles.selection_ctes(old, 2, 'suffix')}, g AS ({hit}) SELECT TRUE AS agrees, COUNT(DISTINCT cls.k) AS n FROM cls JOIN sel s ON cls.k = s.k AND s.kept JOIN g ON {on} WHERE cls.n_tuples > 1"
+
+
 def _extremes(spark, sf):
     p = parts(spark, sf, "events")
     ids = maintain.extremes_to_recompute(p.store(1), _events(NEW).base(spark, sf))
@@ -440,7 +478,7 @@ _add("initial_cost_any_orders", partial(_initial, "orders", "any"), f"{oracles.c
 _add("initial_cost_tuples_orders", partial(_tuple_cost, "orders"), ORACLE_SQL["initial_cost_any_orders"])
 for _n, _d in (("retail", "any"), ("sparse", "suffix"), ("orders", "suffix"), ("orders", "any"), ("events", "any")):
     _add(f"cap_sweep_{_d}_{_n}", partial(_sweep, _n, [1, 2, 3, 5, 8], _d), oracles.sweep(CUBES[_n](), [1, 2, 3, 5, 8], _d))
-_add("feeds_cap2_events", partial(_feeds, "events"))
+_add("feeds_cap2_events", partial(_feeds, "events"), oracles.feeds(CUBES["events"](), 2))
 _add("feeds_cap2_ex", partial(_feeds, "ex"), "SELECT * FROM (VALUES ('S1|P1|s', 'S1|*|s'), ('S1|P2|s', 'S1|*|s')) AS t(src, dst)")
 _add("point_sources_events", partial(_points, "events", 2, "suffix", "sources", "contain"), _cells_oracle := f"{oracles.ctes(CUBES['events']())} SELECT {oracles._named(CUBES['events'](), 'd')}, cnt, sum_cents, min_cents, max_cents FROM c")
 _add("point_plan_events", partial(_points, "events", 3, "any", "plan", "contain"), _cells_oracle)
@@ -455,8 +493,11 @@ for _how in ("feeds", "route", "tuplewise"):
     _add(f"batch_update_{_how}_events" if _how != "tuplewise" else "update_tuplewise_events", partial(_updated, _how), _updated_sql())
 _add("insert_events", _inserted, oracles.classes(CUBES["events"]()))
 _add("delete_events", _deleted, oracles.classes(_events(OLD)))
+for _n, _d, _cap in (("events", "suffix", 2), ("events", "any", 3), ("orders", "any", 2), ("docs", "suffix", 2)):
+    _add(f"insert_bounded_{_d}_{_n}", partial(_bounded_insert, _n, _d, _cap), _bounded_sql(CUBES[_n](), _cap, _d))
+    _add(f"delete_bounded_{_d}_{_n}", partial(_bounded_delete, _n, _d, _cap), _bounded_sql(_older(_n), _cap, _d))
 _add("measure_update_events", _measure_update, _measure_update_sql())
-_add("pending_calls_events", _pending)
+_add("pending_calls_events", _pending, _pending_sql())
 _add("minmax_delete_events", _extremes, _extremes_sql())
 _add("update_modes_events", _tuplewise_calls, "SELECT TRUE AS batch_sends_no_more, TRUE AS touched_any")
 _add("greedy_views_retail", _views)

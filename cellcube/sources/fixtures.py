@@ -108,9 +108,9 @@ def sparse() -> Cube:
     return Cube(CubeSpec("sparse", dims, (Measure("cents", CENTS),)), _line())
 
 
-def orders() -> Cube:
+def orders(where: str = "") -> Cube:
     dims = (Dim("c_mktsegment", "c_mktsegment"), Dim("o_orderpriority", "o_orderpriority"), Dim("o_orderstatus", "o_orderstatus"), Dim("order_year", "year(o_orderdate)"), Dim("c_nationkey", "c_nationkey"))
-    return Cube(CubeSpec("orders", dims, (Measure("cents", "CAST(ROUND(o_totalprice * 100) AS BIGINT)"),)), "SELECT * FROM {orders} JOIN {customer} ON o_custkey = c_custkey")
+    return Cube(CubeSpec("orders", dims, (Measure("cents", "CAST(ROUND(o_totalprice * 100) AS BIGINT)"),)), f"SELECT * FROM {{orders}} JOIN {{customer}} ON o_custkey = c_custkey {where}")
 
 
 def star() -> Cube:
@@ -129,9 +129,9 @@ def json_events() -> Cube:
     return Cube(CubeSpec("json", dims, (Measure("cents", "CAST(ROUND(value * 100) AS BIGINT)"),)), "SELECT * FROM {events}")
 
 
-def docs() -> Cube:
+def docs(where: str = "") -> Cube:
     dims = (Dim("lang", "lang"), Dim("source", "source"), Dim("quality", "quality"), Dim("length_class", "CAST(least(4, length(CAST(n_chars AS STRING)) - 1) AS INT)", "CAST(least(4, length(CAST(n_chars AS VARCHAR)) - 1) AS INT)"))
-    return Cube(CubeSpec("docs", dims, (Measure("chars", "n_chars"),)), "SELECT * FROM {documents} LEFT JOIN {labels} USING (doc_id)")
+    return Cube(CubeSpec("docs", dims, (Measure("chars", "n_chars"),)), f"SELECT * FROM {{documents}} LEFT JOIN {{labels}} USING (doc_id) {where}")
 
 
 def conversations() -> Cube:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from cellcube import experiments
 from cellcube.functions import measures
-from cellcube.operators import baselines, maintain, query
+from cellcube.operators import baselines, evolve, maintain, query
 from cellcube.plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
 from cellcube.plans.select import node_graph, select_cells, select_sweep
 from cellcube.plans.spec import CubeSpec, Dim, Measure, dictionary, distinct_tuples, render
@@ -125,11 +125,11 @@ def test_updates_agree_with_a_rebuild(spark, drillable):
     more = frame(spark, [(r[0], r[1], r[2], 100 + r[3]) for r in ROWS[:5] + ROWS[:2]])
     store = BoundedStore.build(base, SPEC, 2, drillable)
     rebuilt = cover_classes(distinct_tuples(base.unionByName(more), SPEC), SPEC)
-    want = sorted(map(tuple, rebuilt.join(store.classes.filter("kept").select("class_id"), "class_id").select("class_id", "cnt", "sum_m").collect()))
+    want = sorted(map(tuple, rebuilt.join(store.classes.filter("kept").select("class_id"), "class_id").select("class_id", *SPEC.states).collect()))
     deltas = maintain.signed_deltas(SPEC, more)
     got = {how: maintain.batch_update(store, deltas, how) for how in ("feeds", "route")} | {"tuplewise": maintain.update_tuplewise(store, more)[0]}
     for classes in got.values():
-        assert sorted(map(tuple, classes.filter("kept").select("class_id", "cnt", "sum_m").collect())) == want
+        assert sorted(map(tuple, classes.filter("kept").select("class_id", *SPEC.states).collect())) == want
 
 
 def test_insert_and_delete_agree_with_a_rebuild(spark):
@@ -139,8 +139,39 @@ def test_insert_and_delete_agree_with_a_rebuild(spark):
     rows = lambda df: sorted(map(tuple, df.select(cols).collect()))
     both = cut(cover_classes(distinct_tuples(frame(spark, old + new), SPEC), SPEC))
     assert rows(maintain.insert_classes(first, SPEC, frame(spark, new))) == rows(both)
-    left = distinct_tuples(frame(spark, old), SPEC)
-    assert rows(maintain.delete_classes(both, SPEC, left, frame(spark, new))) == rows(first)
+    with pytest.raises(ValueError, match="evolve.insert"):
+        maintain.insert_classes(BoundedStore.build(frame(spark, ROWS), SPEC, 3, "any").classes, SPEC, frame(spark, new))
+
+
+#: Of every relation of a store, the columns that a rebuild gives too.
+RELATIONS = {
+    "classes": ["class_id", "mask", "n_tuples", "level", "last_dim", "cost", "kept", "plan_dim", "leaf", *SPEC.states], "any_edges": list(evolve.EDGE), "edges": list(evolve.EDGE),
+    "sources": ["class_id", "source_id"], "feeds": ["src_id", "src_level", "dst_id", "dst_level"], "tuples": [*SPEC.keys, *SPEC.states], "words": ["dim", "code", "value"],
+}
+
+
+def same_store(x, y, parts=tuple(RELATIONS)):
+    for part in parts:
+        both = [sorted(map(repr, getattr(s, part).select(RELATIONS[part]).collect())) for s in (x, y)]
+        assert both[0] == both[1], part
+
+
+@pytest.mark.parametrize(("drillable", "cap", "at"), [("suffix", 2, 8), ("any", 3, 5), ("any", 1, 2)])
+def test_a_bounded_store_after_insertion_and_deletion_equals_a_rebuilt_one(spark, drillable, cap, at):
+    old, new = ROWS[:at], ROWS[at:] + [(7, "x", 2, 1), (0, "q", None, 5), (*ROWS[0][:3], 999)]
+    first, whole = (BoundedStore.build(frame(spark, r), SPEC, cap, drillable) for r in (old, old + new))
+    same_store(evolve.insert(first, frame(spark, new), dictionary(frame(spark, new), SPEC)), whole)
+    same_store(evolve.delete(whole, frame(spark, new), frame(spark, old)), first, [p for p in RELATIONS if p != "words"])
+
+
+@pytest.mark.parametrize("drillable", ["suffix", "any"])
+def test_extremes_follow_changed_measures(spark, drillable):
+    """Values that move inwards: the largest of each class halves."""
+    base, after = frame(spark), frame(spark, [(*r[:3], r[3] // 2) for r in ROWS])
+    store, want = BoundedStore.build(base, SPEC, 2, drillable), BoundedStore.build(after, SPEC, 2, drillable)
+    got = evolve.refresh(store, distinct_tuples(after, SPEC))
+    cols = ["class_id", "kept", *SPEC.states]
+    assert sorted(map(repr, got.select(cols).collect())) == sorted(map(repr, want.classes.select(cols).collect()))
 
 
 def test_range_queries_match_enumeration(spark):
