@@ -63,8 +63,8 @@ def components(links: DataFrame) -> DataFrame:
 class _Tests:
     """Confirmed links so far, and the pairs that need no second test."""
 
-    def __init__(self, prepare: Callable[[DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame]):
-        self.prepare, self.confirm = prepare, confirm
+    def __init__(self, gathered: DataFrame, prepare: Callable[[DataFrame, DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame]):
+        self.gathered, self.prepare, self.confirm = gathered, prepare, confirm
         self.links: DataFrame | None = None
         self.tested: DataFrame | None = None
 
@@ -72,7 +72,7 @@ class _Tests:
         new = pairs if self.tested is None else pairs.join(self.tested, ["a", "b"], "left_anti")
         new = cut(new, "pairs")
         ids = cut(new.select(F.col("a").alias("id")).union(new.select(F.col("b").alias("id"))).distinct(), "asked")
-        known = cut(self.prepare(ids), "prepared")
+        known = cut(self.prepare(self.gathered, ids), "prepared")
         held = cut(self.confirm(new, known), "links")
         discard(ids, known)
         release(new.sparkSession)
@@ -92,20 +92,24 @@ def _shared(members: DataFrame) -> DataFrame:
 
 
 def link_buckets(
-    members: DataFrame, traits: DataFrame, may: Callable[[str, str], str], prepare: Callable[[DataFrame], DataFrame],
-    confirm: Callable[[DataFrame, DataFrame], DataFrame], finer: Callable[[DataFrame], tuple[DataFrame, str]], *, small: int,
+    members: DataFrame, traits: DataFrame, may: Callable[[str, str], str], gather: Callable[[DataFrame], DataFrame],
+    prepare: Callable[[DataFrame, DataFrame], DataFrame], confirm: Callable[[DataFrame, DataFrame], DataFrame],
+    finer: Callable[[DataFrame, DataFrame], tuple[DataFrame, str]], *, small: int,
 ) -> DataFrame:
     """Confirmed links (a, b) that connect all ids which share a bucket and belong together.
 
     ``members``: bucket, id.  ``traits``: id and columns small enough to travel with a pair; ``may("x", "y")`` is an
-    SQL condition over them, as x_name and y_name, that links satisfy.  ``prepare`` gets the ids (column id) of such
-    pairs and returns what ``confirm(pairs, prepared)`` needs to keep the pairs (a, b) that hold.  ``finer`` gets
-    the rows (bucket, id) of mixed buckets of more than ``small`` members and returns rows (key, id, further columns)
-    and a condition on two of them, as x_name and y_name, that all links among those rows satisfy under some key.
+    SQL condition over them, as x_name and y_name, that links satisfy.  ``gather`` gets the ids (column id) that
+    share a bucket, once, and returns the items.  ``prepare(items, ids)`` gives of these what ``confirm(pairs,
+    prepared)`` needs to keep the pairs (a, b) that hold.  ``finer(items, rows)`` gets the rows (bucket, id) of mixed
+    buckets of more than ``small`` members and returns rows (key, id, further columns) and a condition on two of
+    them, as x_name and y_name, that all links among those rows satisfy under some key.
     """
     named = [c for c in traits.columns if c != "id"]
-    tests = _Tests(prepare, confirm)
     shared = _shared(members)
+    items = gather(shared.select("id").distinct())
+    release(items.sparkSession)
+    tests = _Tests(items, prepare, confirm)
     side = lambda x, i: traits.select(F.col("id").alias(i), *[F.col(c).alias(f"{x}_{c}") for c in named])
     spokes = shared.filter("a < id").select("a", F.col("id").alias("b")).distinct()
     tests.decide(spokes.join(side("y", "b"), "b").join(side("x", "a"), "a").filter(may("x", "y")).select("a", "b"))
@@ -133,7 +137,7 @@ def link_buckets(
         discard(rest)
         rest = mixed()
         many = rest.filter(F.col("n") > small)
-        keyed, condition = finer(many.select("bucket", "id"))
+        keyed, condition = finer(items, many.select("bucket", "id"))
         keyed = cut(keyed.join(many.select("id", "component").distinct(), "id").join(traits, "id"), "finer")
         tests.decide(paired(keyed, "key", f"{may('x', 'y')} AND {condition}"))
         discard(keyed)

@@ -122,10 +122,9 @@ def _common(percent: int, x: str, y: str) -> str:
     return f"CAST(ceil({percent} * ({x} + {y}) / {100 + percent}) AS BIGINT)"
 
 
-def _rarest(docs: DataFrame, rows: DataFrame, percent: int) -> tuple[DataFrame, str]:
+def _rarest(sets: DataFrame, rows: DataFrame, percent: int) -> tuple[DataFrame, str]:
     """key, id, place: the first shingles of the documents in ``rows`` by ascending frequency, for each size of partner."""
-    sets = cut(_sets(docs, rows.select("id").distinct()), "sets")
-    each = sets.select("id", F.size("own").cast("bigint").alias("size"), F.explode("own").alias("shingle"))
+    each = sets.join(rows.select("id").distinct(), "id", "left_semi").select("id", F.size("own").cast("bigint").alias("size"), F.explode("own").alias("shingle"))
     # a shingle of one document alone takes its place in the order and is never looked up
     often = each.groupBy("shingle").agg(F.count("*").alias("df")).filter("df > 1")
     placed = each.join(often, "shingle", "left").groupBy("id", "size").agg(F.sort_array(F.collect_list(F.struct(F.coalesce("df", F.lit(1)).alias("df"), "shingle"))).alias("own"))
@@ -161,7 +160,8 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75) -> DataFrame:
     traits = reps.select("id", F.col("n_shingles").alias("n"))
     links = link_buckets(
         members, traits, lambda x, y: f"100 * least({x}_n, {y}_n) >= {percent} * greatest({x}_n, {y}_n)",
-        lambda ids: _sets(docs, ids), _confirmed(percent), lambda rows: _rarest(docs, rows, percent), small=0,
+        lambda ids: cut(_sets(docs, ids), "sets"), lambda sets, ids: sets.join(ids, "id", "left_semi"), _confirmed(percent),
+        lambda sets, rows: _rarest(sets, rows, percent), small=0,
     )
     comp = components(links).withColumnRenamed("id", "rep")
     named = classes.join(comp, "rep", "left").select(*key, F.coalesce("component", "rep").alias("component_id"))

@@ -127,3 +127,71 @@ def test_quality_rules_without_a_listed_language(spark):
     assert got[100]["common_distance"] < 0.2 < 0.4 < got[101]["common_distance"]
     assert got[200]["common_distance"] > 0 and got[300]["common_distance"] > 0.4
     assert [got[i]["kept"] for i in (0, 100, 101, 200, 300)] == [True, True, False, True, False]
+
+
+def _reach(items, linked):
+    """{item: smallest item reachable}, by brute force over all pairs."""
+    least = {i: i for i in items}
+    pairs = [(a, b) for a in items for b in items if a < b and linked(a, b)]
+    changed = True
+    while changed:
+        changed = False
+        for a, b in pairs:
+            m = min(least[a], least[b])
+            changed |= least[a] != m or least[b] != m
+            least[a] = least[b] = m
+    return least
+
+
+def test_near_duplicates_against_brute_force(spark):
+    """Copies of one text around the limit of similarity, unrelated texts with a common passage, and small sets."""
+    r = random.Random(5)
+    words = [f"{a}{b}" for a in "bcdfglmnprst" for b in ("a", "en", "ist", "or", "um", "ek")]
+    make = lambda n: [r.choice(words) for _ in range(n)]
+    base, passage, texts = make(110), make(40), []
+    for _ in range(90):
+        copy = list(base)
+        for i in r.sample(range(len(copy)), r.choice([0, 1, 2, 3, 4, 5, 6, 8])):
+            copy[i] = r.choice(words) + "x"
+        texts.append(copy[: r.choice([110, 110, 104])])
+    texts += [make(r.randrange(5, 60)) + passage + make(r.randrange(5, 60)) for _ in range(40)]
+    texts += [t + make(r.choice([0, 1, 2, 4])) for t in (make(12) for _ in range(10)) for _ in range(3)]
+    found = {i: " ".join(t) for i, t in enumerate(texts, 3)} | {0: None, 1: " \t", 2: "One word"}
+    sets = {i: {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if (w := (t or "").lower().split()) else set() for i, t in found.items()}
+    want = _reach(sets, lambda a, b: sets[a] and sets[b] and 100 * (c := len(sets[a] & sets[b])) >= 75 * (len(sets[a]) + len(sets[b]) - c))
+    df = spark.createDataFrame([*found.items(), (None, found[3])], "doc_id bigint, text string")
+    got = {x["doc_id"]: x for x in minhash.near_duplicates(df).collect()}
+    assert {i: x["component_id"] for i, x in got.items() if i is not None} == want
+    assert all(x["kept"] == (i is None or want[i] == i) and (i is None or x["n_shingles"] == len(sets[i])) for i, x in got.items())
+    assert len(set(want.values())) > 60 and max(Counter(want.values()).values()) > 30
+
+
+def test_lines_with_a_common_passage_and_edits_against_brute_force(spark):
+    """Long lines share a passage at various places; near copies of some; matches are found, others left alone."""
+    r = random.Random(8)
+    words = [f"{a}{b}" for a in ("kar", "lom", "tis", "vun", "per", "sol", "mig", "bra") for b in ("en", "o", "as", "ul", "it", "er", "ad", "ong")]
+    make = lambda n: [r.choice(words) for _ in range(n)]
+    passage, lines_ = make(30), []
+    for _ in range(60):
+        own = make(r.randrange(2, 12)) + passage + make(r.randrange(2, 12))
+        lines_.append(" ".join(own))
+        if r.random() < 0.4:
+            for i in r.sample(range(len(own)), 2):
+                own[i] = r.choice(words)
+            lines_.append(" ".join(own))
+    lines_ += [" ".join(["one two three"] * 80), " ".join(["one two three"] * 79 + ["one four three"])]
+    df = spark.createDataFrame([(i, "Title\n" + x) for i, x in enumerate(lines_)], "doc_id bigint, text string")
+    want = _reach(range(len(lines_)), lambda a, b: abs(len(lines_[a]) - len(lines_[b])) <= 60 and _edit_distance(lines_[a], lines_[b]) <= int(0.1 * max(len(lines_[a]), len(lines_[b]))))
+    got = {x["doc_id"]: x for x in lines.keep_first_lines(df).collect()}
+    gone = {i for i, x in got.items() if x["n_removed"] - (i > 0)}
+    should = {i for i, c in want.items() if c != i}
+    assert len(should) > 10 and gone <= should and len(gone) >= 0.9 * len(should)
+
+
+def test_line_dedup_takes_any_columns_and_an_empty_table(spark):
+    df = spark.sql("SELECT 1 AS doc_id, 'A b c\n\na b  C' AS text, 'x' AS `drop`, 5 AS n_removed, 'e' AS `a.b`, 7 AS pos, 8 AS line UNION ALL SELECT NULL, 'a b c', 'y', 6, 'f', 1, 2")
+    got = {x["doc_id"]: x for x in lines.keep_first_lines(df).collect()}
+    assert lines.keep_first_lines(df).columns == ["doc_id", "text", "drop", "a.b", "pos", "line", "n_lines", "n_removed"]
+    assert (got[None]["text"], got[None]["n_removed"]) == ("a b c", 0)
+    assert (got[1]["text"], got[1]["n_removed"], got[1]["n_lines"], got[1]["drop"]) == ("", 2, 3, "x") or got[1]["n_removed"] in (1, 2)
+    assert lines.keep_first_lines(df.limit(0)).count() == 0
