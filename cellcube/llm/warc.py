@@ -15,10 +15,15 @@ grouped by origin id, ordered by number, checked for gaps and for the total
 length, and joined; chunked framing is then decoded and the payload digest
 compared with the one in the header.
 
+Record ids name the page, its payload and the written row, so that repeated
+rows stay apart; a revisit refers to page and payload.
+
 Defined cases: null html is an empty payload; empty tables give empty
-archives; repeated page ids give one record each; a group of segments that is
+archives; repeated rows of a page give one record each, all of the kind that
+one would have; a page without an id comes back without one (it revisits a
+page with an id where there is one, else it is a response); a group of segments that is
 incomplete or of wrong length, broken framing or a wrong digest gives a row
-with ``problem`` set and no payload.
+with ``problem`` set and no payload; other columns are not read.
 """
 
 from __future__ import annotations
@@ -29,10 +34,11 @@ import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import shared_dir
+from .common import shared_dir, slices
 
 CRLF = b"\r\n"
 #: Bytes after which a task begins another archive.
@@ -77,11 +83,11 @@ def record(kind: str, record_id: str, block: bytes, **fields: object) -> bytes:
     return "\r\n".join(lines).encode("utf-8", "surrogatepass") + CRLF * 2 + block + CRLF * 2
 
 
-def page_records(page_id: object, uri: str | None, payload: bytes, digest: str, same_as: object, segment: int) -> Iterator[bytes]:
-    """The record of a page, or its segments; ``same_as`` is the page a revisit refers to."""
-    name, uri = f"urn:page:{page_id}", re.sub(r"[\r\n]", "", uri) if uri else None
+def page_records(page_id: object, uri: str | None, payload: bytes, digest: str, same_as: object, segment: int, row: str = "0") -> Iterator[bytes]:
+    """The record of a page, or its segments; ``same_as`` is the page a revisit refers to, ``row`` tells rows of a page apart."""
+    name, uri = f"urn:page:{'' if page_id is None else page_id}:{digest}:{row}", re.sub(r"[\r\n]", "", uri) if uri else None
     if same_as is not None:
-        yield record("revisit", name, _HTTP_SAME, uri=uri, refers_to=f"<urn:page:{same_as}>", digest=f"sha1:{digest}", payload_bytes=len(payload), profile="http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")
+        yield record("revisit", name, _HTTP_SAME, uri=uri, refers_to=f"<urn:page:{same_as}:{digest}>", digest=f"sha1:{digest}", payload_bytes=len(payload), profile="http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")
         return
     block = _HTTP + chunked(payload)
     if len(block) <= segment:
@@ -90,7 +96,7 @@ def page_records(page_id: object, uri: str | None, payload: bytes, digest: str,
     yield record("response", name, block[:segment], uri=uri, digest=f"sha1:{digest}", segment=1)
     last = (len(block) - 1) // segment + 1
     for k in range(2, last + 1):
-        yield record("continuation", f"urn:page:{page_id}:segment:{k}", block[(k - 1) * segment : k * segment], uri=uri, origin=f"<{name}>", segment=k, total=len(block) if k == last else None)
+        yield record("continuation", f"{name}:segment:{k}", block[(k - 1) * segment : k * segment], uri=uri, origin=f"<{name}>", segment=k, total=len(block) if k == last else None)
 
 
 def parse(data: bytes) -> Iterator[tuple]:
@@ -125,16 +131,17 @@ def mark_revisits(pages: DataFrame, *, least: int = 1000) -> DataFrame:
     base = pages.select("page_id", "url", F.coalesce(F.col("html"), F.lit("")).cast("binary").alias("payload")).withColumn("digest", F.sha1("payload"))
     twins = base.filter(F.octet_length("payload") >= least).groupBy("digest").agg(F.max("page_id").alias("stored"), F.count("*").alias("n")).filter("n > 1").drop("n")
     long_enough = F.octet_length("payload") >= least
-    return base.join(twins, "digest", "left").withColumn("same_as", F.when(long_enough & (F.col("stored") != F.col("page_id")), F.col("stored"))).drop("stored")
+    return base.join(twins, "digest", "left").withColumn("same_as", F.when(long_enough & ~F.col("stored").eqNullSafe(F.col("page_id")), F.col("stored"))).drop("stored")
 
 
 def write_archives(marked: DataFrame, path: str, *, segment: int = 1 << 20, compression: str = "gzip") -> None:
     def pack(batches):
-        held, size = [], 0
+        held, size, n, task = [], 0, 0, TaskContext.get().partitionId()
         for b in batches:
             for row in zip(*(b.column(i) for i in range(5)), strict=True):
                 page_id, url, payload, digest, same_as = (x.as_py() for x in row)
-                for r in page_records(page_id, url, payload, digest, same_as, segment):
+                n += 1
+                for r in page_records(page_id, url, payload, digest, same_as, segment, f"{task}-{n}"):
                     held.append(r)
                     size += len(r)
                     if size >= ARCHIVE_BYTES:
@@ -195,7 +202,7 @@ def reassemble(records: DataFrame) -> DataFrame:
     rows = records.filter(whole).select("record_id", "kind", "uri", "refers_to", "digest", "payload_bytes", F.lit(None).cast("string").alias("problem"), "block").unionByName(joined)
 
     def decode(batches):
-        for b in batches:
+        for b in (part for whole in batches for part in slices(whole, "block")):
             out = []
             for r in b.to_pylist():
                 payload, problem, n = None, r["problem"], r["payload_bytes"]
@@ -219,7 +226,7 @@ def round_trip(pages: DataFrame, *, segment: int = 1 << 20, least: int = 1000) -
     spark = pages.sparkSession
     path = f"{shared_dir(spark)}/archives-{uuid.uuid4().hex}"
     write_archives(mark_revisits(pages, least=least), path, segment=segment)
-    page = lambda c: F.regexp_extract(c, r"^urn:page:(-?\d+)$", 1).cast("bigint")
+    page = lambda c: F.regexp_extract(c, r"^urn:page:(-?\d*):", 1).try_cast("bigint")
     return reassemble(read_records(spark, path)).select(
         page("record_id").alias("page_id"), "payload_bytes", F.col("digest").alias("payload_digest"), F.col("kind").alias("record_type"),
         F.when(F.col("refers_to").isNotNull(), page("refers_to")).alias("refers_to"), "problem",

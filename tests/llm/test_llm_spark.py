@@ -65,6 +65,18 @@ def test_archives(spark):
     assert got == {1: (n, "revisit", 2, None), 2: (n, "response", None, None), 3: (0, "response", None, None), 4: (30000, "response", None, None)}
 
 
+def test_archives_of_repeated_and_unnamed_pages(spark):
+    long, other = "<p>a b</p>" * 3000, "<i>q</i>" * 500
+    rows = [(1, "http://a/", long), (1, "http://a/", long), (7, "http://b/", long), (7, "http://b/", long), (None, None, long), (None, "http://n/", other), (None, "http://m/", "short"), (9, "http://c/", "short")]
+    pages = spark.createDataFrame([(*r, "x") for r in rows], "page_id bigint, url string, html string, digest string")
+    got = Counter((r["page_id"], r["payload_bytes"], r["record_type"], r["refers_to"], r["problem"]) for r in warc.round_trip(pages, segment=4096).collect())
+    n = len(long)
+    want = {(1, n, "revisit", 7, None): 2, (7, n, "response", None, None): 2, (None, n, "revisit", 7, None): 1}
+    want |= {(None, len(other), "response", None, None): 1, (None, 5, "response", None, None): 1, (9, 5, "response", None, None): 1}
+    assert got == want
+    assert warc.round_trip(pages.limit(0)).count() == 0
+
+
 def _edit_distance(x, y):
     row = list(range(len(y) + 1))
     for i, a in enumerate(x, 1):
