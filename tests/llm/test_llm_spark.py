@@ -207,3 +207,17 @@ def test_line_dedup_takes_any_columns_and_an_empty_table(spark):
     assert (got[None]["text"], got[None]["n_removed"]) == ("a b c", 0)
     assert (got[1]["text"], got[1]["n_removed"], got[1]["n_lines"], got[1]["drop"]) == ("", 2, 3, "x") or got[1]["n_removed"] in (1, 2)
     assert lines.keep_first_lines(df.limit(0)).count() == 0
+
+
+def test_a_benchmark_in_many_parts_gives_the_same_result(spark, docs, monkeypatch):
+    bench = spark.createDataFrame([(3, "TWO three four five six seven eight nine ten eleven"), (4, None), (5, "short text"), (6, "sixteen seventeen eighteen nineteen twenty"), (None, "x y z"), (7, "nine ten eleven twelve thirteen fourteen fifteen sixteen seventeen eighteen")], "item_id bigint, text string")
+    wide = docs.withColumn("n_hit", docs.doc_id).withColumn("items", docs.lang)
+    rows = lambda: sorted((r["doc_id"], r["n_words"], r["n_hit"], tuple(r["items"]), str(r["spans"])) for r in decontaminate.find_contamination(wide, bench).collect())
+    left = lambda: sorted(r["doc_id"] for r in decontaminate.drop_contaminated(wide, bench, most_hit=0.6).collect())
+    want, kept = rows(), left()
+    assert len(want) == 9 and ("3", "6", "7") in {w[3] for w in want} and kept == [4, 5, 8]
+    monkeypatch.setattr(decontaminate, "ITEM_BYTES", 40)
+    assert len(decontaminate._parts(bench, "text")) > 3
+    assert rows() == want and left() == kept
+    assert decontaminate.find_contamination(wide.limit(0), bench).count() == 0
+    assert all(r["n_hit"] == 0 for r in decontaminate.find_contamination(wide, bench.limit(0)).collect())
