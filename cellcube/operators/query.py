@@ -24,15 +24,22 @@ def coded_queries(queries: DataFrame, spec: CubeSpec) -> DataFrame:
 
 
 def locate_contain(store: BoundedStore, queries: DataFrame) -> DataFrame:
-    """qid, class_id: the class over most tuples among those that agree with the query on its bound dimensions."""
+    """qid, class_id: the class over most tuples among those that agree with the query on its bound dimensions.
+
+    A queried cell that is a top cell is found by its id; only the masks of the other queries are laid over the classes.
+    """
     d = store.spec.depth
-    masks = [r[0] for r in queries.select("mask").distinct().collect()]  # at most 2^depth numbers
+    known = store.classes.select("class_id", F.col("class_id").alias("cell"))
+    direct = cut(queries.select("qid", "cell", "mask").join(known, "cell", "left"), "direct")
+    hit = direct.filter("class_id IS NOT NULL").select("qid", "class_id")
+    rest = direct.filter("class_id IS NULL").select("qid", "cell", "mask")
+    masks = sorted(r[0] for r in rest.select("mask").distinct().collect())  # at most 2^depth numbers
     if not masks:
-        return queries.select("qid", F.lit(None).cast("bigint").alias("class_id")).limit(0)
-    fit = store.classes.withColumn("m", F.explode(F.expr(f"filter(array({', '.join(map(str, masks))}), m -> (mask & m) = m)")))
+        return hit
+    fit = store.classes.withColumn("m", F.explode(F.expr(f"filter(array({', '.join(map(str, masks))}), m -> m <> mask AND (mask & m) = m)")))
     cell = key_of("m", [F.when(F.expr(f"(m & {1 << i}) <> 0"), F.col(f"t{i}")) for i in range(d)])
     names = fit.select(cell.alias("cell"), "class_id", "n_tuples")
-    return queries.select("qid", "cell").join(names, "cell").groupBy("qid").agg(F.max_by("class_id", "n_tuples").alias("class_id"))
+    return hit.unionByName(rest.select("qid", "cell").join(names, "cell").groupBy("qid").agg(F.max_by("class_id", "n_tuples").alias("class_id")))
 
 
 def locate_walk(store: BoundedStore, queries: DataFrame) -> DataFrame:
@@ -93,7 +100,14 @@ def range_cells(store: BoundedStore, ranges: DataFrame) -> DataFrame:
     d = store.spec.depth
     wide = ranges.groupBy("qid").agg(*[f(F.when(F.col("dim") == i, F.col(c))).alias(f"{c}{i}") for i in range(d) for c, f in (("lo", F.max), ("hi", F.max))], F.bit_or(F.expr("shiftleft(1, dim)")).alias("mask"))
     inside = reduce(lambda a, b: a & b, [F.expr(f"(mask & {1 << i}) = 0") | ((F.col(f"k{i}") >= F.coalesce(f"lo{i}", F.col(f"k{i}"))) & (F.col(f"k{i}") <= F.coalesce(f"hi{i}", F.col(f"k{i}")))) for i in range(d)])
-    hits = store.tuples.select(*store.spec.keys).join(F.broadcast(wide), inside)  # a batch of queries, small by nature
+    # the codes inside each range, from the distinct values of the dimension; tuples meet a query by its fewest codes
+    tuples = store.tuples.select(*store.spec.keys)
+    codes = tuples.select(F.explode(F.array(*[F.struct(F.lit(i).alias("dim"), F.col(k).alias("code")) for i, k in enumerate(store.spec.keys)])).alias("v")).select("v.dim", "v.code").distinct()
+    spans = cut(codes.join(ranges, "dim").filter("code >= coalesce(lo, code) AND code <= coalesce(hi, code)").select("qid", "dim", "code"), "spans")
+    fewest = spans.groupBy("qid", "dim").agg(F.count("*").alias("n")).groupBy("qid").agg(F.min(F.struct("n", "dim")).alias("b")).select("qid", F.col("b.dim").alias("dim"))
+    chosen = cut(spans.join(fewest, ["qid", "dim"]), "chosen")
+    met = [tuples.join(chosen.filter(F.col("dim") == i).select("qid", F.col("code").alias(k)), k).select("qid", *store.spec.keys) for i, k in enumerate(store.spec.keys)]
+    hits = reduce(DataFrame.unionByName, met).join(wide, "qid").filter(inside)
     q = [F.when(F.expr(f"(mask & {1 << i}) <> 0"), F.col(f"k{i}")).alias(f"q{i}") for i in range(d)]
     return hits.select("qid", "mask", *q).distinct().withColumn("cell", key_of("mask", [f"q{i}" for i in range(d)]))
 
