@@ -130,16 +130,9 @@ def link_buckets(
         return of("x", "a").join(of("y", "b"), key).filter(f"a < b AND x_component <> y_component AND {condition}").select("a", "b").distinct()
 
     rest = mixed()
-    few = rest.filter(F.col("n") <= small).drop("n").join(traits, "id")
-    if few.limit(1).count():
-        tests.decide(paired(few, "bucket", may("x", "y")))
-    if rest.filter(F.col("n") > small).limit(1).count():
-        discard(rest)
-        rest = mixed()
-        many = rest.filter(F.col("n") > small)
-        keyed, condition = finer(items, many.select("bucket", "id"))
-        keyed = cut(keyed.join(many.select("id", "component").distinct(), "id").join(traits, "id"), "finer")
-        tests.decide(paired(keyed, "key", f"{may('x', 'y')} AND {condition}"))
-        discard(keyed)
-    discard(shared, rest)
+    few, many = rest.filter(F.col("n") <= small).drop("n").join(traits, "id"), rest.filter(F.col("n") > small)
+    keyed, condition = finer(items, many.select("bucket", "id"))
+    keyed = cut(keyed.join(many.select("id", "component").distinct(), "id").join(traits, "id"), "finer")
+    tests.decide(paired(few, "bucket", may("x", "y")).union(paired(keyed, "key", f"{may('x', 'y')} AND {condition}")).distinct())
+    discard(shared, rest, keyed)
     return tests.links

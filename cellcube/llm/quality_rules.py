@@ -47,7 +47,10 @@ def base_counts(docs: DataFrame, *, keys: tuple[str, ...] = ("doc_id",), text: s
     # 3-word windows as long values: hash above, position in the low bits; sorting brings equal windows together
     window = F.expr("CASE WHEN n_words >= 3 THEN sort_array(transform(sequence(0, CAST(n_words AS INT) - 3), i -> shiftleft(xxhash64(words[i], words[i + 1], words[i + 2]), _bits) | CAST(i AS BIGINT))) ELSE CAST(array() AS ARRAY<BIGINT>) END")
     df = df.withColumn("_w", window)
-    twice = F.expr("filter(_w, (x, i) -> (i > 0 AND shiftright(_w[greatest(i, 1) - 1], _bits) = shiftright(x, _bits)) OR (i < size(_w) - 1 AND shiftright(_w[least(i, size(_w) - 2) + 1], _bits) = shiftright(x, _bits)))")
+    # windows beside each other with one hash are equal if their words are
+    place = lambda x: f"CAST({x} & (shiftleft(1L, _bits) - 1L) AS INT) + 1"
+    same = lambda y: f"shiftright({y}, _bits) = shiftright(x, _bits) AND slice(words, {place(y)}, 3) = slice(words, {place('x')}, 3)"
+    twice = F.expr(f"filter(_w, (x, i) -> (i > 0 AND {same('_w[greatest(i, 1) - 1]')}) OR (i < size(_w) - 1 AND {same('_w[least(i, size(_w) - 2) + 1]')}))")
     df = df.withColumn("_at", twice)
     covered = F.expr("size(array_distinct(flatten(transform(_at, x -> array((x & (shiftleft(1L, _bits) - 1L)), (x & (shiftleft(1L, _bits) - 1L)) + 1L, (x & (shiftleft(1L, _bits) - 1L)) + 2L)))))")
     return df.select(

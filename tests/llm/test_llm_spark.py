@@ -221,3 +221,24 @@ def test_a_benchmark_in_many_parts_gives_the_same_result(spark, docs, monkeypatc
     assert rows() == want and left() == kept
     assert decontaminate.find_contamination(wide.limit(0), bench).count() == 0
     assert all(r["n_hit"] == 0 for r in decontaminate.find_contamination(wide, bench.limit(0)).collect())
+
+
+def test_base_counts_against_brute_force(spark):
+    r = random.Random(2)
+    space, some = " \t\n\r\x0b\x0c", ["a", "bb", "ccc", "#x", "$*%", "é\u00a0ü", "&|<>", "Zz9", "ab-c", "\u2003"]
+    texts = ["".join(r.choice(some) + r.choice(space) * r.choice([1, 1, 2]) for _ in range(r.choice([0, 1, 2, 3, 30, 80, 200]))) for _ in range(40)]
+    texts += [None, "", " \n\t", "a\n a\na\n\n\nb\nb", "x" * 5000, "one two three " * 400]
+    rows = {i: t for i, t in enumerate(texts)}
+    df = spark.createDataFrame([(i, t, "en") for i, t in rows.items()], "doc_id bigint, text string, lang string")
+    got = {x["doc_id"]: x for x in quality_rules.judge(df).collect()}
+    for i, t in rows.items():
+        t = t or ""
+        w = re.findall(r"[^\x20\x09-\x0D]+", t)
+        count = Counter(tuple(w[k : k + 3]) for k in range(len(w) - 2))
+        cover = {j for k in range(len(w) - 2) if count[tuple(w[k : k + 3])] > 1 for j in (k, k + 1, k + 2)}
+        filled = [x for x in t.split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+        want = (len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(filled) - len(set(filled)), len(cover))
+        x = got[i]
+        assert (x["n_words"], x["word_chars"], x["n_symbols"], x["n_dup_lines"], x["n_repeat_words"]) == want, t[:80]
+        assert x["base_failed"] == (len(w) < 50 or 100 * len(cover) > 50 * len(w)) and not (x["base_failed"] and x["kept"])
+    assert quality_rules.judge(df.limit(0)).count() == 0
