@@ -3,6 +3,12 @@
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame; it is written
 as Parquet in the shared folder and read again as the next stage's documents.
 All stages but the last return the columns of ``documents``.
+
+Defined cases, in every stage: documents with a null or empty text pass (as
+toxicity scores an empty text; they have no line, no copy and no window to
+lose); rows without an id pass; an empty table gives an empty table; repeated
+rows are judged alike (of near copies the rows of the smallest id stay); other
+columns, whatever their names, are carried along.
 """
 
 from __future__ import annotations
@@ -43,7 +49,7 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("toxicity", reject_toxic), ("line_dedup", drop_repeated_lines), ("near_dedup", drop_near_copies), ("decontamination", drop_benchmark_passages), ("encoding", encode)]
 
-#: Trained dictionaries, signatures and merges have no SQL form; tests compare with brute force.
+#: Trained dictionaries, signatures and merges have no SQL form; tests/llm/test_pipeline.py compares each stage with a plain version.
 ORACLE_SQL = None
 
 
