@@ -13,8 +13,9 @@ import time
 from pyspark.sql import SparkSession
 
 
-#: Base rows of each store, and the seconds after which no further store is begun (what was measured is printed).
-ROWS, BUDGET_S = 20_000, 300
+#: Base rows of each store (the size at which storage was reported), held-out rows of the timed insertion, and the
+#: seconds after which no further store is begun (what was measured is printed).
+ROWS, NEXT_ROWS, BUDGET_S = 20_000, 2_000, 300
 
 
 def main() -> None:
@@ -27,7 +28,8 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from cellcube import experiments as e
     from cellcube.functions.measures import storage_units, timed
-    from cellcube.operators import maintain
+    from cellcube.operators import evolve, maintain
+    from cellcube.plans.spec import dictionary
     from cellcube.sources.shared import cut
     from pyspark.sql import functions as F
 
@@ -36,8 +38,15 @@ def main() -> None:
     counts: dict[str, int] = {}
     began = time.perf_counter()
     spent = lambda: time.perf_counter() - began > BUDGET_S
+    # a small store through all steps first, so that no measured one pays for compiling
+    small = e.built(spark, sf, "zipf", 2, "any", 500)
+    timed(lambda: e.point_queries(small, 50))
+    timed(lambda: e.range_queries(small, 50))
+    stores = [("bounded_any_cap2", 2, "any"), ("class_store", 1, "any")]
     for data in ("zipf", "weather"):
-        for label, cap, drillable in (("bounded_any_cap2", 2, "any"), ("class_store", 1, "any")):
+        stores.reverse()  # either store comes first once
+        batch = e.cube_of(data, NEXT_ROWS, ROWS)
+        for label, cap, drillable in stores:
             if spent():
                 break
             name, at = f"{data}_{label}", time.perf_counter()
@@ -46,10 +55,14 @@ def main() -> None:
             counts[f"kept_{name}"] = storage_units(store)
             q[f"point_1000_{name}"] = timed(lambda s=store: e.point_queries(s))
             q[f"range_1000_{name}"] = timed(lambda s=store: e.range_queries(s))
-            changed = cut(store.tuples.orderBy(F.xxhash64(*store.spec.keys), *store.spec.keys).limit(ROWS // 4).select(*store.spec.keys, *maintain.additive(store.spec)))
+            changed = cut(store.tuples.orderBy(F.xxhash64(*store.spec.keys), *store.spec.keys).limit(ROWS // 4).select(*store.spec.keys, *store.spec.states))
             q[f"update_route_{name}"] = timed(lambda s=store, c=changed: maintain.batch_update(s, c, "route"))
             if not spent():
                 q[f"update_feeds_{name}"] = timed(lambda s=store, c=changed: maintain.batch_update(s, c))
+            if not spent():
+                new, at = cut(batch.base(spark, sf)), time.perf_counter()
+                evolve.insert(store, new, dictionary(new, store.spec))
+                q[f"insert_{NEXT_ROWS}_{name}"] = time.perf_counter() - at
     out = {"metric": "cube_build_query_update_total", "value": round(sum(q.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in q.items()}, "kept": counts, "sf": os.path.basename(sf.rstrip("/"))}
     print(json.dumps(out))
 
