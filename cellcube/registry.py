@@ -11,14 +11,15 @@ from pyspark.sql import functions as F
 from . import experiments, oracles
 from .functions import measures
 from .operators import baselines, evolve, maintain, query, relational
+from .operators.router import CubeRouter
 from .plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
 from .plans.select import fill_values, initial_cost, node_graph, select_cells, select_sweep
-from .plans.spec import CubeSpec, code, dictionary, distinct_tuples, key_of, render
+from .plans.spec import CubeSpec, code, dictionary, distinct_tuples, key_of, merge, render
 from .sources import workloads
 from .sources.fixtures import CUBES, Cube, weather, zipf
 from .sources.shared import cut
 from .sources.store import BoundedStore
-from .streaming.maintain import StreamedClasses, collected, table_stream, windowed_counts
+from .streaming.maintain import StreamedClasses, collected, sessions, table_stream, windowed_counts
 
 Query = Callable[[SparkSession, str], DataFrame]
 _made: dict[tuple, object] = {}
@@ -455,6 +456,77 @@ def _stream_windows(spark, sf):
     return got.select(F.unix_timestamp("w.start").alias("start"), "event_type", "n")
 
 
+def _stream_sliding(spark, sf):
+    got = collected(windowed_counts(table_stream(spark, sf, "events"), "1 hour", "30 minutes", late="100 days"), "complete")
+    return got.select(F.unix_timestamp("w.start").alias("start"), "event_type", "n")
+
+
+def _stream_sessions(spark, sf):
+    got = collected(sessions(table_stream(spark, sf, "events"), "6 hours", late="100 days"), "complete")
+    return got.select("user_id", F.unix_timestamp("w.start").alias("start"), "n")
+
+
+def _stream_distinct(spark, sf):
+    """Rows of a stream in which every event arrives twice, each taken once."""
+    stream = table_stream(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    twice = stream.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))
+    once = twice.withWatermark("ts", "100 days").dropDuplicatesWithinWatermark(["event_id"])
+    return collected(once.select("event_id", "event_type")).groupBy("event_type").agg(F.count("*").alias("n"), F.sum("event_id").alias("ids"))
+
+
+def _stream_static(spark, sf):
+    """A stream beside a table at rest: events by the market segment of the customer with the user's number."""
+    customer = spark.read.parquet(f"{sf}/customer.parquet").select(F.col("c_custkey").cast("bigint").alias("user_id"), "c_mktsegment")
+    stream = table_stream(spark, sf, "events").withColumn("user_id", F.col("user_id").cast("bigint"))
+    return collected(stream.join(customer, "user_id").groupBy("c_mktsegment").agg(F.count("*").alias("n")), "complete")
+
+
+def _sessions_sql() -> str:
+    new = "SELECT *, CASE WHEN LAG(ts) OVER w IS NULL OR ts - LAG(ts) OVER w > INTERVAL 6 HOUR THEN 1 ELSE 0 END AS opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)"
+    return f"SELECT user_id, epoch_us(MIN(ts)) // 1000000 AS start, COUNT(*) AS n FROM (SELECT *, SUM(opens) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM ({new})) GROUP BY user_id, s"
+
+
+def _class_store_tuplewise(spark, sf):
+    """The class store after measure changes that were applied one tuple after the other."""
+    p = _start(spark, sf)
+    rows = cut(_known_rows(spark, sf, p), "rows")
+    applied = baselines.class_store_update_tuplewise(p.store(1), maintain.signed_deltas(p.spec, rows))
+    classes = maintain.apply_deltas(p.store(1), applied.groupBy("id").agg(*merge(p.spec)))
+    return p.named(classes).select(*_dims(p.spec), *p.spec.states)
+
+
+def _class_store_range(spark, sf):
+    p = parts(spark, sf, "retail")
+    r = spark.createDataFrame(RANGES, "qid int, dim int, lo bigint, hi bigint")
+    return query.range_query(p.store(1, "any"), r, "total").select("qid", "n_cells", *maintain.additive(p.spec))
+
+
+def _measure_units(spark, sf):
+    """Values kept with one measure and with both: the structure is the same, each kept class holds more."""
+    p = parts(spark, sf, "retail")
+    kept = p.store(2, "any").classes.agg(F.count_if("kept").alias("kept"))
+    return kept.select(F.explode(F.sequence(F.lit(1), F.lit(len(p.spec.measures)))).alias("n_measures"), "kept").withColumn("units", F.col("kept") * F.col("n_measures"))
+
+
+def _structure_sql() -> str:
+    cube = CUBES["events"]()
+    head = oracles.feeds(cube, 2).rpartition(" SELECT src.src AS src")
+    earlier = " OR ".join(f"(x.t{i} IS NOT NULL AND p.t{i} IS NULL AND {i} < e.dim)" for i in range(cube.spec.depth))
+    kinds = f"SELECT CASE WHEN {earlier} THEN 'edges_link' ELSE 'edges_tree' END AS part, COUNT(*) AS n FROM edge e JOIN cls p ON e.pk = p.k JOIN cls x ON e.ck = x.k GROUP BY 1"
+    return f"{head[0]}, f AS (SELECT src.src AS src{head[2]}) {kinds} UNION ALL SELECT 'sources', COUNT(*) FROM src UNION ALL SELECT 'feeds', COUNT(*) FROM f"
+
+
+def _routed_group_by(spark, sf):
+    p = parts(spark, sf, "events")
+    return CubeRouter(p.store(3, "any")).group_by(["event_type", "weekday"], {"event_hour": 5})
+
+
+def _masks(spark, sf):
+    p = parts(spark, sf, "events")
+    CubeRouter(p.store(2)).register(spark, "events_cube")
+    return spark.sql(f"SELECT m.mask, m.level, COUNT(c.class_id) AS n_classes FROM cube_masks({p.spec.depth}) m LEFT JOIN events_cube_classes c ON m.mask = " + " + ".join(f"IF(c.{d.name} = '*', 0, {1 << i})" for i, d in enumerate(p.spec.dims)) + " GROUP BY m.mask, m.level")
+
+
 for _n in ("ex", "retail", "sparse", "orders", "events", "docs", "star", "json", "conv"):
     _add(f"classes_{_n}", partial(_classes, _n), oracles.classes(CUBES[_n]()))
 for _n in ("ex", "retail", "events", "docs"):
@@ -512,7 +584,7 @@ _add("verify_store_any_docs", partial(_verify, "docs", 3, "any"), "SELECT CAST(0
 _add("cap_one_equals_class_store", _equal_at_one, "SELECT CAST(0 AS BIGINT) AS different")
 for _n, _d in (("events", "suffix"), ("orders", "any")):
     _add(f"storage_{_d}_{_n}", lambda spark, sf, n=_n, d=_d: measures.storage_report(parts(spark, sf, n).store(2, d)), _storage_sql(CUBES[_n](), 2, _d))
-_add("structure_size_events", lambda spark, sf: measures.structure_size(parts(spark, sf, "events").store(2)))
+_add("structure_size_events", lambda spark, sf: measures.structure_size(parts(spark, sf, "events").store(2)), _structure_sql())
 _add("cost_histogram_events", lambda spark, sf: measures.cost_histogram(initial_cost((p := parts(spark, sf, "events")).classes, p.edges("any"), p.spec.depth)), f"{oracles.ctes(CUBES['events']())} SELECT n_tuples AS cost, COUNT(*) AS n FROM cls GROUP BY n_tuples")
 _add("build_cost_events", lambda spark, sf: measures.build_cost(parts(spark, sf, "events").store(2)), f"{oracles.selection_ctes(CUBES['events'](), 2, 'suffix')} SELECT (SELECT COUNT(*) FROM c) AS temporary, (SELECT COUNT(*) FROM sel WHERE kept) AS needed")
 # -- experiments and streams -------------------------------------------------------
@@ -528,6 +600,15 @@ _add("exp_measures_storage_weather", experiments.measures_storage)
 _add("exp_ablation_zipf", experiments.ablation)
 _add("stream_maintain_events", _streamed, oracles.classes(CUBES["events"]()))
 _add("stream_tumbling_events", _stream_windows, "SELECT epoch_us(date_trunc('hour', ts)) // 1000000 AS start, event_type, COUNT(*) AS n FROM events GROUP BY ALL")
+_add("stream_sliding_events", _stream_sliding, "SELECT epoch_us(s) // 1000000 AS start, event_type, COUNT(*) AS n FROM (SELECT event_type, UNNEST([date_trunc('hour', ts) + h * INTERVAL 30 MINUTE for h in [-1, 0, 1]]) AS s, ts FROM events) WHERE ts >= s AND ts < s + INTERVAL 1 HOUR GROUP BY ALL")
+_add("stream_sessions_events", _stream_sessions, _sessions_sql())
+_add("stream_distinct_events", _stream_distinct, "SELECT event_type, COUNT(*) AS n, CAST(SUM(event_id) AS BIGINT) AS ids FROM events GROUP BY event_type")
+_add("stream_static_join_events", _stream_static, "SELECT c_mktsegment, COUNT(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY c_mktsegment")
+_add("class_store_tuplewise_events", _class_store_tuplewise, _updated_sql(1))
+_add("range_total_class_store_retail", _class_store_range, _range_sql("total"))
+_add("storage_units_measures_retail", _measure_units, f"{oracles.selection_ctes(CUBES['retail'](), 2, 'any')} SELECT CAST(m AS INTEGER) AS n_measures, kept, kept * m AS units FROM (SELECT COUNT(*) FILTER (WHERE kept) AS kept FROM sel), range(1, 3) r(m)")
+_add("router_group_by_events", _routed_group_by, f"SELECT d0 AS event_type, d3 AS weekday, {oracles._fold(CUBES['events']())} FROM ({oracles.tuples(CUBES['events']())}) WHERE d1 = '5' GROUP BY ALL")
+_add("router_masks_events", _masks, f"{oracles.ctes(CUBES['events']())} SELECT CAST(m AS INTEGER) AS mask, CAST(bit_count(CAST(m AS INTEGER)) AS INTEGER) AS level, COUNT(k) AS n_classes FROM range(16) r(m) LEFT JOIN cls ON m = (t0 IS NOT NULL)::INT + 2 * (t1 IS NOT NULL)::INT + 4 * (t2 IS NOT NULL)::INT + 8 * (t3 IS NOT NULL)::INT GROUP BY m")
 for _name, (_run, _sql) in relational.QUERIES.items():
     _add(_name, _run, _sql)
 
