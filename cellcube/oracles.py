@@ -76,17 +76,23 @@ def edges(cube: Cube, drillable: str) -> str:
     return f"{ctes(cube)}, {edge_cte(cube, drillable)} SELECT e.pk AS parent, e.dim AS dim, e.label AS label, e.ck AS child, CASE WHEN {earlier} THEN 'link' ELSE 'tree' END AS kind FROM edge e JOIN cls p ON e.pk = p.k JOIN cls x ON e.ck = x.k"
 
 
-def selection_ctes(cube: Cube, cap: int | None, drillable: str) -> str:
-    """One CTE per level, finest first, each reading all finer ones."""
+def _levels(cube: Cube, cap: int | None, tag: str = "") -> list[str]:
+    """One CTE per level, finest first, each reading all finer ones, and their union ``sel``; names end in ``tag``."""
     n = cube.spec.depth
-    out = [ctes(cube), edge_cte(cube, drillable), f"lv{n} AS (SELECT k, level, CAST(1 AS BIGINT) AS cost, TRUE AS kept, CAST(NULL AS INTEGER) AS plan_dim, TRUE AS leaf FROM cls WHERE level = {n})"]
+    out = [f"lv{n}{tag} AS (SELECT k, level, CAST(1 AS BIGINT) AS cost, TRUE AS kept, CAST(NULL AS INTEGER) AS plan_dim, TRUE AS leaf FROM cls WHERE level = {n})"]
     over = f"b.c > {cap}" if cap is not None else "FALSE"
     for lv in range(n - 1, -1, -1):
-        finer = " UNION ALL ".join(f"SELECT k, cost FROM lv{j}" for j in range(lv + 1, n + 1))
-        best = f"SELECT pk, MIN(c) AS c, CAST(arg_min(dim, c * 100 + dim) AS INTEGER) AS dim FROM (SELECT pk, dim, CAST(SUM(cost) AS BIGINT) AS c FROM edge JOIN ({finer}) f ON edge.ck = f.k WHERE plevel = {lv} GROUP BY pk, dim) GROUP BY pk"
-        out.append(f"lv{lv} AS MATERIALIZED (SELECT cls.k, level, CASE WHEN b.c IS NULL OR {over} THEN 1 ELSE b.c END AS cost, b.c IS NULL OR {over} AS kept, b.dim AS plan_dim, b.c IS NULL AS leaf FROM cls LEFT JOIN ({best}) b ON cls.k = b.pk WHERE level = {lv})")
-    out.append("sel AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT * FROM lv{j}" for j in range(n + 1)) + ")")
-    return ", ".join(out)
+        finer = " UNION ALL ".join(f"SELECT k, cost FROM lv{j}{tag}" for j in range(lv + 1, n + 1))
+        sums = f"SELECT pk, dim, CAST(SUM(cost) AS BIGINT) AS c FROM edge JOIN ({finer}) f ON edge.ck = f.k WHERE plevel = {lv} GROUP BY pk, dim"
+        best = f"SELECT pk, MIN(c) AS c, CAST(arg_min(dim, c * 100 + dim) AS INTEGER) AS dim FROM ({sums}) GROUP BY pk"
+        choice = f"CASE WHEN b.c IS NULL OR {over} THEN 1 ELSE b.c END AS cost, b.c IS NULL OR {over} AS kept, b.dim AS plan_dim, b.c IS NULL AS leaf"
+        out.append(f"lv{lv}{tag} AS MATERIALIZED (SELECT cls.k, level, {choice} FROM cls LEFT JOIN ({best}) b ON cls.k = b.pk WHERE level = {lv})")
+    out.append(f"sel{tag} AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT * FROM lv{j}{tag}" for j in range(n + 1)) + ")")
+    return out
+
+
+def selection_ctes(cube: Cube, cap: int | None, drillable: str) -> str:
+    return ", ".join([ctes(cube), edge_cte(cube, drillable), *_levels(cube, cap)])
 
 
 def selection(cube: Cube, cap: int | None, drillable: str) -> str:
@@ -94,8 +100,10 @@ def selection(cube: Cube, cap: int | None, drillable: str) -> str:
 
 
 def sweep(cube: Cube, caps: list[int], drillable: str) -> str:
-    parts = [f"SELECT {cap} AS cap, * FROM ({selection_ctes(cube, cap, drillable)} SELECT COUNT(*) AS n_classes, COUNT(*) FILTER (WHERE kept) AS kept, CAST(SUM(cost) AS BIGINT) AS total_cost, MAX(cost) AS max_cost FROM sel)" for cap in caps]
-    return " UNION ALL ".join(parts)
+    """All caps over one cube and one set of edges."""
+    shared = [ctes(cube), edge_cte(cube, drillable), *(x for cap in caps for x in _levels(cube, cap, f"_{cap}"))]
+    counts = "COUNT(*) AS n_classes, COUNT(*) FILTER (WHERE kept) AS kept, CAST(SUM(cost) AS BIGINT) AS total_cost, MAX(cost) AS max_cost"
+    return f"{', '.join(shared)} {' UNION ALL '.join(f'SELECT {cap} AS cap, {counts} FROM sel_{cap}' for cap in caps)}"
 
 
 def sources_ctes(cube: Cube, cap: int, drillable: str) -> str:

@@ -594,10 +594,42 @@ for _data in ("zipf", "weather"):
     _add(f"exp_point_cost_{_data}", partial(_exp, "point_cost", _data))
     _add(f"exp_range_cost_{_data}", partial(_exp, "range_cost", _data))
     _add(f"exp_maintenance_{_data}", partial(_exp, "maintenance", _data))
-_add("exp_rows_storage_zipf", experiments.rows_storage)
-_add("exp_dims_storage_weather", experiments.dims_storage)
-_add("exp_measures_storage_weather", experiments.measures_storage)
-_add("exp_ablation_zipf", experiments.ablation)
+
+
+def _sweeps_sql(of: list[tuple[str, Cube, str]]) -> str:
+    """Sweeps over caps 1 to 3, one below the other, each with further columns."""
+    return " UNION ALL ".join(f"SELECT *, {more} FROM ({oracles.sweep(cube, [1, 2, 3], drillable)})" for more, cube, drillable in of)
+
+
+def _rows_sql() -> str:
+    part = lambda k: f"(SELECT COUNT(*) // {k} FROM lineitem)"
+    return _sweeps_sql([(f"CAST({part(k)} AS INTEGER) AS n_rows", experiments.cube_of("zipf", part(k)), "any") for k in (8, 4, 2, 1)])
+
+
+def _dims_sql() -> str:
+    c = experiments.cube_of("weather")
+    return _sweeps_sql([(f"{d} AS n_dims", Cube(c.spec.first(d), c.sql, c.duck_sql), "any") for d in range(2, c.spec.depth + 1)])
+
+
+def _measures_sql() -> str:
+    c = experiments.cube_of("weather")
+    one = oracles.sweep(Cube(c.spec.measured(1), c.sql, c.duck_sql), [1, 2, 3], "any")
+    return f"SELECT s.*, CAST(m AS INTEGER) AS n_measures, kept * m AS units FROM ({one}) s, range(1, {len(c.spec.measures) + 1}) r(m)"
+
+
+def _ablation_sql() -> str:
+    out = []
+    for skew in (0.0, 0.8, 1.2):
+        c = zipf(None, skew)
+        for order, spec in (("given", c.spec), ("reversed", c.spec.reordered(list(range(c.spec.depth))[::-1]))):
+            out.append((f"{int(skew * 10)} AS skew, '{order}' AS dim_order", Cube(spec, c.sql, c.duck_sql), "suffix"))
+    return _sweeps_sql(out)
+
+
+_add("exp_rows_storage_zipf", experiments.rows_storage, _rows_sql())
+_add("exp_dims_storage_weather", experiments.dims_storage, _dims_sql())
+_add("exp_measures_storage_weather", experiments.measures_storage, _measures_sql())
+_add("exp_ablation_zipf", experiments.ablation, _ablation_sql())
 _add("stream_maintain_events", _streamed, oracles.classes(CUBES["events"]()))
 _add("stream_tumbling_events", _stream_windows, "SELECT epoch_us(date_trunc('hour', ts)) // 1000000 AS start, event_type, COUNT(*) AS n FROM events GROUP BY ALL")
 _add("stream_sliding_events", _stream_sliding, "SELECT epoch_us(s) // 1000000 AS start, event_type, COUNT(*) AS n FROM (SELECT event_type, UNNEST([date_trunc('hour', ts) + h * INTERVAL 30 MINUTE for h in [-1, 0, 1]]) AS s, ts FROM events) WHERE ts >= s AND ts < s + INTERVAL 1 HOUR GROUP BY ALL")
