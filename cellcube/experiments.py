@@ -93,7 +93,7 @@ def range_cost(spark: SparkSession, sf: str, data: str, limit: int | None = None
     return range_queries(built(spark, sf, data, cap, "any", limit), n).agg(F.count("*").alias("matched"), F.sum("n_cells").alias("cells"), F.sum("cost").alias("reads"))
 
 
-def maintenance(spark: SparkSession, sf: str, data: str, limit: int | None = None, parts=(20, 10, 4, 2), cap: int = 2) -> DataFrame:
+def maintenance(spark: SparkSession, sf: str, data: str, limit: int | None = None, parts=(20, 4, 2), cap: int = 2) -> DataFrame:
     """Growing batches of held-out next rows inserted into a store of fixed size: class store and bounded store.
 
     The store holds the first two thirds of the rows, a batch is 1/part of that many next ones; the largest takes all
