@@ -242,3 +242,28 @@ def test_base_counts_against_brute_force(spark):
         assert (x["n_words"], x["word_chars"], x["n_symbols"], x["n_dup_lines"], x["n_repeat_words"]) == want, t[:80]
         assert x["base_failed"] == (len(w) < 50 or 100 * len(cover) > 50 * len(w)) and not (x["base_failed"] and x["kept"])
     assert quality_rules.judge(df.limit(0)).count() == 0
+
+
+def test_quality_rules_with_few_words_no_language_and_no_rows(spark):
+    schema = "doc_id bigint, text string, lang string, words string"
+    derived = lambda df: quality_rules.judge(df, lists=quality_rules.common_words(df))
+    few = " ".join(f"w{i % 4}" for i in range(3)) + " "
+    odd = [(i, " ".join(f"a{i}b{j}" for j in range(120)), "zz", "x") for i in range(3)]  # a language whose words all differ
+    rows = [*odd, (10, None, None, "x"), (11, "", "zz", "x"), (12, few * 50, "qq", "x"), (13, odd[0][1], None, "x"), (13, odd[0][1], None, "x")]
+    got = [(r["doc_id"], r["base_failed"], r["common_distance"] is None) for r in derived(spark.createDataFrame(rows, schema)).collect()]
+    assert sorted(got) == [(0, False, False), (1, False, False), (2, False, False), (10, True, True), (11, True, True), (12, True, False), (13, False, False), (13, False, False)]
+    alone = derived(spark.createDataFrame([(1, odd[0][1], None, "x"), (2, "short", None, "x")], schema)).collect()
+    assert {r["doc_id"]: (r["kept"], r["common_distance"]) for r in alone} == {1: (True, 0.0), 2: (False, None)}
+    assert derived(spark.createDataFrame([], schema)).count() == 0
+
+
+def test_common_words_are_those_of_most_documents(spark):
+    r = random.Random(3)
+    texts = [(i, " ".join(r.choice(["so", "ma", "ti", "re", "po"] if r.random() < 0.7 else [f"k{j}" for j in range(300)]) for _ in range(40)), r.choice(["e1", "e2", None])) for i in range(60)]
+    want = {}
+    for lang in ("e1", "e2"):
+        df = Counter(w for _, t, x in texts if x == lang for w in set(t.split()))
+        want[lang] = sorted(df, key=lambda w: (-df[w], w))[:7]
+    df = spark.createDataFrame(texts, "doc_id bigint, text string, lang string")
+    assert quality_rules.common_words(df, guard=40, words=7) == want
+    assert quality_rules.common_words(df, guard=41) == {}
