@@ -80,15 +80,15 @@ def shingles(text: str | None, width: int = WIDTH) -> np.ndarray:
     return np.unique(_mix((total[last] - total[first]) * down[first] + (last - first).astype(np.uint64)))
 
 
-def bands(own: np.ndarray) -> np.ndarray:
-    """Bucket keys of a set: bands of minima, then of maxima."""
+def bands(own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Bucket keys of a set, bands of minima before those of maxima, and the values that make up each."""
     lo, hi = np.full(PERMUTATIONS, np.iinfo(np.uint64).max, np.uint64), np.zeros(PERMUTATIONS, np.uint64)
     for at in range(0, len(own), 4096):
         v = _A[:, None] * own[None, at : at + 4096] + _B[:, None]
         np.minimum(lo, v.min(1), out=lo)
         np.maximum(hi, v.max(1), out=hi)
     values = _mix(np.concatenate([lo, hi])).reshape(-1, ROWS)
-    return _mix((values * _C).sum(1, dtype=np.uint64) + np.arange(len(values), dtype=np.uint64)).view(np.int64)
+    return _mix((values * _C).sum(1, dtype=np.uint64) + np.arange(len(values), dtype=np.uint64)).view(np.int64), values
 
 
 def _lists(found: list[np.ndarray]) -> pa.ListArray:
@@ -105,7 +105,7 @@ def signatures(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> D
             "n_shingles": pa.array([len(s) for s in sets], pa.int64()),
             "f1": pa.array(np.array([s.sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)),
             "f2": pa.array(np.array([_mix(s).sum(dtype=np.uint64) for s in sets], np.uint64).view(np.int64)),
-            "bands": _lists([bands(s) if len(s) else np.empty(0, np.int64) for s in sets]),
+            "bands": _lists([bands(s)[0] if len(s) else np.empty(0, np.int64) for s in sets]),
         }
 
     return map_text(docs, [doc_id], text, step, "n_shingles bigint, f1 bigint, f2 bigint, bands array<bigint>")
