@@ -238,3 +238,12 @@ def test_maintenance_inserts_held_out_rows_in_growing_batches(spark):
             cube = experiments.cube_of("zipf", 400 + r["n_new"])
             classes = cover_classes(distinct_tuples(cube.base(spark, sf), cube.spec), cube.spec).count()
             assert r["n_classes"] == classes and (r["kept"] == classes) == (name == "class_store")
+
+
+@pytest.mark.parametrize("name", ["classes_ex", "cells_full_cube_ex"])
+def test_the_example_queries_read_a_given_table(spark, name):
+    sf = "/root/testdata/sf0.001"
+    got = QUERIES[name](spark, sf).collect()
+    n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    assert [r["cnt"] for r in got if (r["store"], r["product"], r["season"]) == ("*", "*", "*")] == [n]
+    assert len({tuple(r)[:3] for r in got}) == len(got) > 200
