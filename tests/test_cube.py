@@ -1,6 +1,7 @@
 """The worked example, the identities and the bounds, on small cubes against brute force."""
 
 import itertools
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -8,6 +9,7 @@ from pyspark.sql import functions as F
 from cellcube import experiments
 from cellcube.functions import measures
 from cellcube.operators import baselines, evolve, maintain, query
+from cellcube.plans import count
 from cellcube.plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
 from cellcube.plans.select import node_graph, select_cells, select_sweep
 from cellcube.plans.spec import CubeSpec, Dim, Measure, dictionary, distinct_tuples, render
@@ -247,3 +249,28 @@ def test_the_example_queries_read_a_given_table(spark, name):
     n = spark.read.parquet(f"{sf}/lineitem.parquet").count()
     assert [r["cnt"] for r in got if (r["store"], r["product"], r["season"]) == ("*", "*", "*")] == [n]
     assert len({tuple(r)[:3] for r in got}) == len(got) > 200
+
+
+@pytest.mark.parametrize("drillable", ["suffix", "any"])
+def test_sweeps_are_counted_without_cells_and_edges(spark, monkeypatch, drillable):
+    r = random.Random(4)
+    spec = CubeSpec("odd", tuple(Dim(x, x) for x in "abcde"), ())
+    row = lambda: (r.choice([None, -3, 0, 1]), r.choice([5, 5, 5, 900]), r.randrange(6), r.choice([None, 7]), r.randrange(3))
+    schema = "a int, b bigint, c int, d int, e int"
+    fits = {"many": [row() for _ in range(150)], "one dimension fixed": [(*row()[:3], 4, 1) for _ in range(40)], "none": [], "equal": [row()] * 3, "few": [row() for _ in range(5)]}
+    bases = {k: cut(spark.createDataFrame(v, schema)) for k, v in fits.items()}
+    caps = (1, 2, 3, 7)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    want = {k: rows(experiments.sweep_of_relations(b, spec, caps, drillable)) for k, b in bases.items()}
+    assert len(want["many"]) == 4 and want["none"] == []
+    monkeypatch.setattr(count, "TASK_TUPLES", 20)
+    monkeypatch.setattr(experiments, "enumerate_cells", None)
+    assert {k: rows(experiments.sweep_of(b, spec, caps, drillable)) for k, b in bases.items()} == want
+
+
+def test_dimensions_without_small_codes_are_swept_from_relations(spark):
+    wide = [(i << 60, i % 3, f"x{i % 4}") for i in range(-7, 8)]
+    base = spark.createDataFrame(wide, "a bigint, b int, c string")
+    spec = CubeSpec("wide", (Dim("a", "a"), Dim("b", "b"), Dim("c", "c")), ())
+    assert count.pack(base, spec) is None
+    assert sorted(map(tuple, experiments.sweep_of(base, spec, (1, 2), "any").collect())) == sorted(map(tuple, experiments.sweep_of_relations(base, spec, (1, 2), "any").collect()))
