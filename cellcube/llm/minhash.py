@@ -161,7 +161,7 @@ def near_duplicates(docs: DataFrame, *, percent: int = 75) -> DataFrame:
     links = link_buckets(
         members, traits, lambda x, y: f"100 * least({x}_n, {y}_n) >= {percent} * greatest({x}_n, {y}_n)",
         lambda ids: cut(_sets(docs, ids), "sets"), lambda sets, ids: sets.join(ids, "id", "left_semi"), _confirmed(percent),
-        lambda sets, rows: _rarest(sets, rows, percent), small=0,
+        lambda sets, rows: _rarest(sets, rows, percent),
     )
     comp = components(links).withColumnRenamed("id", "rep")
     named = classes.join(comp, "rep", "left").select(*key, F.coalesce("component", "rep").alias("component_id"))
