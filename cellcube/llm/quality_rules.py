@@ -57,8 +57,8 @@ def common_words(docs: DataFrame, *, lang: str = "lang", text: str = "text", gua
 
 
 def _marks(text: Column) -> Column:
-    """Characters of SIGNS: each is one byte, so byte lengths with and without it differ by their number."""
-    return sum((F.octet_length(text) - F.octet_length(F.replace(text, F.lit(c), F.lit(""))) for c in SIGNS[1:]), F.octet_length(text) - F.octet_length(F.replace(text, F.lit(SIGNS[0]), F.lit("")))).cast("bigint")
+    """Characters of SIGNS."""
+    return F.length(F.regexp_replace(text, "[^" + SIGNS + "]+", "")).cast("bigint")
 
 
 def base_counts(docs: DataFrame, *, keys: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
@@ -67,8 +67,10 @@ def base_counts(docs: DataFrame, *, keys: tuple[str, ...] = ("doc_id",), text: s
     df = df.select("*", F.array_remove(F.split("_t", SPACE + "+"), "").alias("words"), F.filter(F.split("_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")).alias("_lines"))
     df = df.withColumn("n_words", F.size("words").cast("bigint")).withColumn("_bits", F.length(F.bin("n_words")))
     # 3-word windows as long values: hash above, position in the low bits; sorting brings equal windows together
-    window = F.expr("CASE WHEN n_words >= 3 THEN sort_array(transform(sequence(0, CAST(n_words AS INT) - 3), i -> shiftleft(xxhash64(words[i], words[i + 1], words[i + 2]), _bits) | CAST(i AS BIGINT))) ELSE CAST(array() AS ARRAY<BIGINT>) END")
-    df = df.withColumn("_w", window)
+    window = F.expr("CASE WHEN n_words >= 3 THEN transform(sequence(0, CAST(n_words AS INT) - 3), i -> shiftleft(xxhash64(words[i], words[i + 1], words[i + 2]), _bits)) ELSE CAST(array() AS ARRAY<BIGINT>) END")
+    df = df.withColumn("_h", window)
+    # most texts have no two windows of one hash: only the others are sorted
+    df = df.withColumn("_w", F.expr("CASE WHEN size(array_distinct(_h)) < size(_h) THEN sort_array(transform(_h, (x, i) -> x | CAST(i AS BIGINT))) ELSE CAST(array() AS ARRAY<BIGINT>) END"))
     # windows beside each other with one hash are equal if their words are
     place = lambda x: f"CAST({x} & (shiftleft(1L, _bits) - 1L) AS INT) + 1"
     same = lambda y: f"shiftright({y}, _bits) = shiftright(x, _bits) AND slice(words, {place(y)}, 3) = slice(words, {place('x')}, 3)"
@@ -76,7 +78,7 @@ def base_counts(docs: DataFrame, *, keys: tuple[str, ...] = ("doc_id",), text: s
     df = df.withColumn("_at", twice)
     covered = F.expr("size(array_distinct(flatten(transform(_at, x -> array((x & (shiftleft(1L, _bits) - 1L)), (x & (shiftleft(1L, _bits) - 1L)) + 1L, (x & (shiftleft(1L, _bits) - 1L)) + 2L)))))")
     return df.select(
-        *keys, "_t", "words", "n_words", F.length(F.array_join("words", "")).cast("bigint").alias("word_chars"), _marks(F.col("_t")).alias("n_symbols"),
+        *keys, "_t", "words", "n_words", F.length(F.regexp_replace("_t", SPACE + "+", "")).cast("bigint").alias("word_chars"), _marks(F.col("_t")).alias("n_symbols"),
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("bigint").alias("n_dup_lines"), covered.cast("bigint").alias("n_repeat_words"),
     )
 
