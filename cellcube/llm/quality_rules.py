@@ -56,6 +56,11 @@ def common_words(docs: DataFrame, *, lang: str = "lang", text: str = "text", gua
     return found
 
 
+def _with(df: DataFrame, **columns: Column) -> DataFrame:
+    """``df`` and further columns, made once a row: a generator keeps them from being written out wherever they are used."""
+    return df.select("*", F.inline(F.array(F.struct(*[c.alias(name) for name, c in columns.items()]))))
+
+
 def _marks(text: Column) -> Column:
     """Characters of SIGNS."""
     return F.length(F.regexp_replace(text, "[^" + SIGNS + "]+", "")).cast("bigint")
@@ -64,18 +69,18 @@ def _marks(text: Column) -> Column:
 def base_counts(docs: DataFrame, *, keys: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
     """keys, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, and the word array as ``words``."""
     df = docs.select(*keys, F.coalesce(F.col(text), F.lit("")).alias("_t"))
-    df = df.select("*", F.array_remove(F.split("_t", SPACE + "+"), "").alias("words"), F.filter(F.split("_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")).alias("_lines"))
-    df = df.withColumn("n_words", F.size("words").cast("bigint")).withColumn("_bits", F.length(F.bin("n_words")))
+    df = _with(df, words=F.array_remove(F.split("_t", SPACE + "+"), ""), _lines=F.filter(F.split("_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")))
+    df = _with(df, n_words=F.size("words").cast("bigint"), _bits=F.length(F.bin(F.size("words").cast("bigint"))))
     # 3-word windows as long values: hash above, position in the low bits; sorting brings equal windows together
     window = F.expr("CASE WHEN n_words >= 3 THEN transform(sequence(0, CAST(n_words AS INT) - 3), i -> shiftleft(xxhash64(words[i], words[i + 1], words[i + 2]), _bits)) ELSE CAST(array() AS ARRAY<BIGINT>) END")
-    df = df.withColumn("_h", window)
+    df = _with(df, _h=window)
     # most texts have no two windows of one hash: only the others are sorted
-    df = df.withColumn("_w", F.expr("CASE WHEN size(array_distinct(_h)) < size(_h) THEN sort_array(transform(_h, (x, i) -> x | CAST(i AS BIGINT))) ELSE CAST(array() AS ARRAY<BIGINT>) END"))
+    df = _with(df, _w=F.expr("CASE WHEN size(array_distinct(_h)) < size(_h) THEN sort_array(transform(_h, (x, i) -> x | CAST(i AS BIGINT))) ELSE CAST(array() AS ARRAY<BIGINT>) END"))
     # windows beside each other with one hash are equal if their words are
     place = lambda x: f"CAST({x} & (shiftleft(1L, _bits) - 1L) AS INT) + 1"
     same = lambda y: f"shiftright({y}, _bits) = shiftright(x, _bits) AND slice(words, {place(y)}, 3) = slice(words, {place('x')}, 3)"
     twice = F.expr(f"filter(_w, (x, i) -> (i > 0 AND {same('_w[greatest(i, 1) - 1]')}) OR (i < size(_w) - 1 AND {same('_w[least(i, size(_w) - 2) + 1]')}))")
-    df = df.withColumn("_at", twice)
+    df = _with(df, _at=twice)
     covered = F.expr("size(array_distinct(flatten(transform(_at, x -> array((x & (shiftleft(1L, _bits) - 1L)), (x & (shiftleft(1L, _bits) - 1L)) + 1L, (x & (shiftleft(1L, _bits) - 1L)) + 2L)))))")
     return df.select(
         *keys, "_t", "words", "n_words", F.length(F.regexp_replace("_t", SPACE + "+", "")).cast("bigint").alias("word_chars"), _marks(F.col("_t")).alias("n_symbols"),
@@ -87,18 +92,17 @@ def _histograms(df: DataFrame, lang: str, lists: dict[str, list[str]]) -> DataFr
     every = sorted({w for ws in lists.values() for w in ws})
     codes = "".join(chr(0x4E00 + i) for i in range(len(every)))  # a character for each word, by which it is counted
     kept = lambda pattern: F.length(F.regexp_replace("_t", pattern, "")).cast("double")
-    df = df.withColumn("_m", F.filter("words", lambda w: w.isin(every)))
+    df = _with(df, _m=F.filter("words", lambda w: w.isin(every)))
     code = lambda w: F.substring(F.lit(codes), F.array_position(F.array(*map(F.lit, every)), w).cast("int"), F.lit(1))
-    df = df.withColumn("_codes", F.array_join(F.transform("_m", code), "") if every else F.lit(""))
-    df = df.withColumn("_upper", kept("[^A-Z]+")).withColumn("_digit", kept("[^0-9]+")).withColumn("_punct", kept(r"[^!\"'()+,\-./:;=?@\[\\\]^_`{}~]+"))
+    df = _with(df, _codes=F.array_join(F.transform("_m", code), "") if every else F.lit(""), _upper=kept("[^A-Z]+"), _digit=kept("[^0-9]+"), _punct=kept(r"[^!\"'()+,\-./:;=?@\[\\\]^_`{}~]+"))
     total = F.length("_t").cast("double")
     space = total - F.col("word_chars")
     chars = F.array(space, F.col("_upper"), F.col("_digit"), F.col("n_symbols").cast("double"), F.col("_punct"), total - space - F.col("_upper") - F.col("_digit") - F.col("n_symbols") - F.col("_punct"))
-    df = df.withColumn("_n", F.array(*[(F.length("_codes") - F.length(F.replace("_codes", F.lit(c), F.lit("")))).cast("double") for c in codes]).cast("array<double>"))
+    df = _with(df, _n=F.array(*[(F.length("_codes") - F.length(F.replace("_codes", F.lit(c), F.lit("")))).cast("double") for c in codes]).cast("array<double>"))
     # places of the own language's words among all listed ones
     places = F.create_map(*[x for name, ws in lists.items() for x in (F.lit(name), F.array(*[F.lit(every.index(w)) for w in ws]))]) if lists else None
     own = F.try_element_at(places, F.col(lang)) if lists else F.lit(None).cast("array<int>")
-    df = df.withColumn("_own", own).withColumn("_hits", F.expr("transform(_own, i -> _n[i])"))
+    df = _with(df.withColumn("_own", own), _hits=F.expr("transform(_own, i -> _n[i])"))
     rest = lambda hits: F.concat(hits, F.array(F.col("n_words") - F.expr(f"aggregate({hits}, 0D, (a, x) -> a + x)")))
     df = df.withColumn("chars", chars).withColumn("common", rest("_hits")).withColumn("any_common", rest("_n"))
     return df.drop("_m", "_codes", "_n", "_own", "_upper", "_digit", "_punct", "_hits", "_t", "words")
