@@ -242,6 +242,65 @@ def test_maintenance_inserts_held_out_rows_in_growing_batches(spark):
             assert r["n_classes"] == classes and (r["kept"] == classes) == (name == "class_store")
 
 
+def test_maintenance_is_counted_without_stores(spark, monkeypatch):
+    """By brute force, also where a batch repeats old tuples, dimensions are fixed or there is no old tuple."""
+    r = random.Random(5)
+    monkeypatch.setattr(count, "TASK_TUPLES", 15)
+
+    def classes(tuples):
+        """{top cell: cover}, {class: cost at cap 2}"""
+        covers = {}
+        for t in tuples:
+            for mask in range(16):
+                cell = tuple(v if mask >> i & 1 else None for i, v in enumerate(t))
+                cover = frozenset(u for u in tuples if all(x is None or x == y for x, y in zip(cell, u)))
+                covers[tuple(t[i] if len({u[i] for u in cover}) == 1 else None for i in range(4))] = cover
+        cost = {}
+        for top in sorted(covers, key=lambda c: c.count(None)):
+            cover, sums = covers[top], []
+            for i in range(4):
+                if top[i] is None:
+                    kids = [frozenset(u for u in cover if u[i] == v) for v in {u[i] for u in cover}]
+                    sums.append(sum(next(cost[c] for c in cost if covers[c] == k) for k in kids))
+            cost[top] = min(sums) if sums and min(sums) <= 2 else 1
+            covers[top, "kept"] = not sums or min(sums) > 2
+        return {c: v for c, v in covers.items() if len(c) == 4}, {c for c in cost if covers[c, "kept"]}
+
+    row = lambda: (r.randrange(2), r.randrange(3), r.randrange(4), r.randrange(3))
+    old = {row() for _ in range(15)}
+    cases = [(old, [row() for _ in range(12)]), ({(0, *t[1:]) for t in old}, [(1, 1, 1, 1), (0, 2, 3, 2)]), (set(), [row() for _ in range(9)]), (old, list(old)[:4]), ({(1, 1, 1, 1)}, [(1, 1, 1, 2)])]
+    for before, batch in cases:
+        ends = [len(batch) // 2, len(batch)]
+        firsts = {t: next((b for b, e in enumerate(ends) if t in batch[:e]), 2) for t in {*before, *batch}}
+        packed = [(sum(v << 2 * i for i, v in enumerate(t)), int(t in before), f) for t, f in firsts.items()]
+        got = {(g["batch"], g["cap"]): g for g in count.growth(cut(spark.createDataFrame(packed, "tuple bigint, old int, first int")), [0, 2, 4, 6, 8], [1, 2], 2)}
+        was, _ = classes(before)
+        for b, end in enumerate(ends):
+            now, kept = classes({*before, *batch[:end]})
+            cells = {tuple(v if m >> i & 1 else None for i, v in enumerate(t)) for t in batch[:end] for m in range(16)}
+            for cap, held in ((1, set(now)), (2, kept)):
+                want = {"batch": b, "cap": cap, "n_temporary": len(cells), "n_classes": len(now), "kept": len(held), "n_added": len(held - set(was)), "touched": sum(bool(now[c] & set(batch[:end])) for c in held)}
+                assert got[b, cap] == want
+
+
+def test_maintenance_is_counted_as_inserts_into_stores_give_it(spark, monkeypatch):
+    sf = "/root/testdata/sf0.001"
+    rows = lambda df: sorted(map(tuple, df.select("store", "n_base", "n_new", "n_temporary", "n_classes", "kept", "n_added", "touched").collect()))
+    want = rows(experiments.maintenance_of_relations(spark, sf, "weather", limit=300, parts=(2,)))
+    assert len(want) == 2
+    monkeypatch.setattr(evolve, "insert", None)
+    assert rows(experiments.maintenance(spark, sf, "weather", limit=300, parts=(2,))) == want
+
+
+def test_a_row_is_found_at_its_place_without_a_sort_of_all(spark):
+    r = random.Random(3)
+    keys = [(r.choice([None, -5, 0, 10**9 + r.randrange(40_000)]), r.choice([None, 1, 2])) for _ in range(30_000)]
+    df = cut(spark.createDataFrame(keys, "a bigint, b bigint"))
+    inner = sorted(keys, key=lambda k: tuple((x is not None, x or 0) for x in k))
+    for at in (0, 7_000, 14_999, 20_000, 29_999):
+        assert experiments._at_rank(df, ["a", "b"], at) == (inner[at], inner.index(inner[at]))
+
+
 @pytest.mark.parametrize("name", ["classes_ex", "cells_full_cube_ex"])
 def test_the_example_queries_read_a_given_table(spark, name):
     sf = "/root/testdata/sf0.001"
