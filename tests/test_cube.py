@@ -9,10 +9,10 @@ from pyspark.sql import functions as F
 from cellcube import experiments
 from cellcube.functions import measures
 from cellcube.operators import baselines, evolve, maintain, query
-from cellcube.plans import count
+from cellcube.plans import count, reach
 from cellcube.plans.cells import classes_of, cover_classes, drill_edges, enumerate_cells, prefix_tree
 from cellcube.plans.select import node_graph, select_cells, select_sweep
-from cellcube.plans.spec import CubeSpec, Dim, Measure, dictionary, distinct_tuples, render
+from cellcube.plans.spec import CubeSpec, Dim, Measure, dictionary, distinct_tuples, encode, render
 from cellcube.registry import QUERIES
 from cellcube.sources.fixtures import CUBES
 from cellcube.sources.shared import cut
@@ -292,6 +292,37 @@ def test_maintenance_is_counted_as_inserts_into_stores_give_it(spark, monkeypatc
     assert rows(experiments.maintenance(spark, sf, "weather", limit=300, parts=(2,))) == want
 
 
+def test_costs_of_cells_are_found_without_a_store(spark, monkeypatch):
+    r = random.Random(6)
+    spec = CubeSpec("odd", tuple(Dim(x, x) for x in "abcd"), ())
+    row = lambda: (r.choice([None, -3, 0, 1]), r.choice([5, 5, 900]), r.randrange(6), r.choice([None, 7]))
+    base = cut(spark.createDataFrame([row() for _ in range(40)], "a int, b bigint, c int, d int"))
+    tuples, starts = count.pack(base, spec)
+    lows = count.ranges(encode(base, spec), spec)[1]
+    monkeypatch.setattr(reach, "CHUNK", 7)
+    for cap in (1, 2, 3):
+        store = BoundedStore.build(base, spec, cap, "any", feeds=False)
+        cells = cut(enumerate_cells(store.tuples, spec))
+        want = {tuple(x[:4]): x[4] for x in cells.join(store.classes.select("class_id", "cost"), "class_id").select("c0", "c1", "c2", "c3", "cost").collect()}
+        packed = {c: (sum(1 << d for d, v in enumerate(c) if v is not None), sum(reach.span(v, v, lows[d], 10)[0] << starts[d] for d, v in enumerate(c) if v is not None)) for c in want}
+        empty = (1 << 2, 7 << starts[2])
+        got = reach.costs(tuples, starts, cap, {*packed.values(), empty})
+        assert got == {packed[c]: v for c, v in want.items()} and len(got) > 50
+    inside = lambda c, lo, hi: c[0] is not None and c[2] is not None and c[1] is c[3] is None and -3 <= c[0] <= 0 and lo <= c[2] <= hi
+    queries = [{0: reach.span(-3, 0, lows[0], 9), 2: reach.span(lo, hi, lows[2], 9)} for lo, hi in ((1, 3), (2, 5))]
+    met, matched = reach.ranges_met(tuples, starts, queries)
+    assert met == {packed[c]: n for c in want if (n := inside(c, 1, 3) + inside(c, 2, 5))} and matched == 2
+
+
+def test_query_costs_equal_those_of_a_store(spark, monkeypatch):
+    sf = "/root/testdata/sf0.001"
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    want = rows(experiments.point_cost_of_store(spark, sf, "zipf", 300, n=150)), rows(experiments.range_cost_of_store(spark, sf, "weather", 300, n=150))
+    monkeypatch.setattr(experiments, "built", None)
+    assert (rows(experiments.point_cost(spark, sf, "zipf", 300, n=150)), rows(experiments.range_cost(spark, sf, "weather", 300, n=150))) == want
+    assert {c for c, _ in want[0]} == {0, 1, 2} and want[1][0][2] > want[1][0][1] > 0
+
+
 def test_a_row_is_found_at_its_place_without_a_sort_of_all(spark):
     r = random.Random(3)
     keys = [(r.choice([None, -5, 0, 10**9 + r.randrange(40_000)]), r.choice([None, 1, 2])) for _ in range(30_000)]
