@@ -2,8 +2,10 @@
 
 import itertools
 import random
+from functools import reduce
 
 import pytest
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cellcube import experiments
@@ -364,3 +366,19 @@ def test_dimensions_without_small_codes_are_swept_from_relations(spark):
     spec = CubeSpec("wide", (Dim("a", "a"), Dim("b", "b"), Dim("c", "c")), ())
     assert count.pack(base, spec) is None
     assert sorted(map(tuple, experiments.sweep_of(base, spec, (1, 2), "any").collect())) == sorted(map(tuple, experiments.sweep_of_relations(base, spec, (1, 2), "any").collect()))
+
+
+def test_sizes_of_rows_are_swept_together_without_sorting_the_rows(spark, monkeypatch):
+    sf = "/root/testdata/sf0.001"
+    rows = lambda df: sorted((r["n_rows"], *(r[c] for c in ("cap", "n_classes", "kept", "total_cost", "max_cost"))) for r in df.collect())
+    sizes = (0, 1, 90, 300, 90)
+    want = rows(reduce(DataFrame.unionByName, [experiments.cap_storage(spark, sf, "zipf", n, "any", (1, 2, 3)).withColumn("n_rows", F.lit(n)) for n in sizes]))
+    assert len(want) == 12
+
+    def limited(data, limit=None, offset=0, plain=experiments.cube_of):
+        assert limit is None
+        return plain(data)
+
+    monkeypatch.setattr(experiments, "cube_of", limited)
+    monkeypatch.setattr(count, "TASK_TUPLES", 50)
+    assert rows(experiments.rows_storage(spark, sf, sizes)) == want
