@@ -4,6 +4,7 @@ import itertools
 import random
 from functools import reduce
 
+import numpy as np
 import pytest
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -382,3 +383,11 @@ def test_sizes_of_rows_are_swept_together_without_sorting_the_rows(spark, monkey
     monkeypatch.setattr(experiments, "cube_of", limited)
     monkeypatch.setattr(count, "TASK_TUPLES", 50)
     assert rows(experiments.rows_storage(spark, sf, sizes)) == want
+
+
+def test_keys_and_rows_are_sorted_alike_whether_or_not_they_fit_in_a_number():
+    r = random.Random(6)
+    for keys in ([], [3], [r.randrange(50) for _ in range(200)], [r.randrange(1 << 62) for _ in range(200)], [r.randrange(-9, 9) << 58 for _ in range(50)]):
+        keys = np.array(keys, np.int64)
+        got, rows = count._sorted(keys, keys ^ 1)
+        assert got.tolist() == sorted(keys.tolist()) and rows.tolist() == (got ^ 1).tolist()
